@@ -2,14 +2,18 @@
 
 from .bpe import op1_byte_bpe
 from .decontaminate import OP10_SQL, op10_decontamination
+from .embeddings import op4_embedding_dedup
 from .hilbert import op3_hilbert_shards
 from .line_dedup import op2_line_dedup
+from .simhash import op5_simhash
 from .token_counts import op8_token_counts
 
 QUERIES = {
     "op1_byte_bpe": op1_byte_bpe,
     "op2_line_dedup": op2_line_dedup,
     "op3_hilbert_shards": op3_hilbert_shards,
+    "op4_embedding_dedup": op4_embedding_dedup,
+    "op5_simhash": op5_simhash,
     "op8_token_counts": op8_token_counts,
     "op10_decontamination": op10_decontamination,
 }
