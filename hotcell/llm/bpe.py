@@ -13,7 +13,7 @@ from __future__ import annotations
 import base64
 import hashlib
 import struct
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
 from itertools import chain, islice
 
 import pyarrow as pa
@@ -108,33 +108,44 @@ class Codec:
         while part := list(islice(found, MEMORY // 2)):
             yield part
 
-    def ids(self, text: str) -> Iterator[list[int]]:
-        """The ids of a text, in parts."""
-        for part in self.pieces(text):
-            known = self.known
-            try:
-                yield list(chain.from_iterable(map(known.__getitem__, part)))
-            except KeyError:
-                fresh = set(part)
-                if len(known) + len(fresh) <= MEMORY:
-                    fresh.difference_update(known)
-                self.learn(fresh)
-                yield list(chain.from_iterable(map(self.known.__getitem__, part)))
+    def prepare(self, parts: list[list[str]]) -> None:
+        """Learns what is new in the parts, in one call of the library."""
+        seen = set().union(*parts)
+        fresh = seen.difference(self.known)
+        self.learn(fresh if len(self.known) + len(fresh) <= MEMORY else seen)
+
+    def joined(self, part: list[str]) -> list[int]:
+        return list(chain.from_iterable(map(self.known.__getitem__, part)))
 
     def encode(self, text: str) -> list[int]:
-        return list(chain.from_iterable(self.ids(text)))
+        out: list[int] = []
+        for part in self.pieces(text):
+            self.prepare([part])
+            out += self.joined(part)
+        return out
 
     def decode(self, ids: list[int]) -> bytes:
         return b"".join(map(self.bytes_of.__getitem__, ids))
 
-    def digests(self, text: str) -> tuple[int, str, str]:
-        """Number of ids, digest of the comma-joined ids, digest of the decoded bytes."""
+    def digests(self, texts: list[str]) -> list[tuple[int, str, str]]:
+        """For each text: number of ids, digest of the comma-joined ids, digest of the decoded bytes."""
+        whole = [self.split.findall(t) if len(t) <= LONG else None for t in texts]
+        self.prepare([p for p in whole if p is not None])
+        made = [self._digest([self.joined(p)]) if p is not None else None for p in whole]
+        return [m if m is not None else self._digest(self._long(t)) for m, t in zip(made, texts, strict=True)]
+
+    def _long(self, text: str) -> Iterator[list[int]]:
+        for part in self.pieces(text):
+            self.prepare([part])
+            yield self.joined(part)
+
+    def _digest(self, parts: Iterable[list[int]]) -> tuple[int, str, str]:
         n, listed, decoded = 0, hashlib.sha256(), hashlib.sha256()
-        for part in self.ids(text):
-            if part:
-                listed.update((("," if n else "") + ",".join(map(self.text_of.__getitem__, part))).encode())
-                decoded.update(self.decode(part))
-                n += len(part)
+        for ids in parts:
+            if ids:
+                listed.update((("," if n else "") + ",".join(map(self.text_of.__getitem__, ids))).encode())
+                decoded.update(self.decode(ids))
+                n += len(ids)
         return n, listed.hexdigest(), decoded.hexdigest()
 
 
@@ -167,7 +178,7 @@ def encode(docs: DataFrame, vocabulary: bytes, pattern: str, keep: tuple[str, ..
         own = codec(sent.value, pattern)
         for b in blocks(batches):
             texts = texts_of(b)
-            made = [own.digests(t) for t in texts]
+            made = own.digests(texts)
             columns = [b.column(i) for i in range(len(keep))] + [pa.array([m[0] for m in made], pa.int64()), pa.array([m[1] for m in made], pa.string()), pa.array([m[2] for m in made], pa.string())]
             names = [*keep, "n_tokens", "ids_sha256", "decoded_sha256"]
             if with_ids:
