@@ -109,6 +109,10 @@ def str_build(objects: DataFrame, capacity: int, dims: int, key: tuple[str, ...]
     return _paged(rows, [f"s{a}" for a in range(dims)], dims, per_dataset)
 
 
+def _below(x: Column):
+    return lambda cut: cut < x
+
+
 def str_build_by_quantiles(objects: DataFrame, capacity: int, dims: int, per_dataset: bool = True, accuracy: int = 10_000) -> Pages:
     """The same packing with cuts from quantile sketches instead of total ranks: no window over a whole dataset."""
     group = ["ds"] if per_dataset else []
@@ -119,7 +123,7 @@ def str_build_by_quantiles(objects: DataFrame, capacity: int, dims: int, per_dat
     for a in range(dims):
         if shares:
             cuts = rows.groupBy(*by).agg(F.percentile_approx(f"c{a}", shares, accuracy).alias("cuts"))
-            rows = rows.join(cuts, by).withColumn(f"s{a}", F.size(F.filter("cuts", lambda c, a=a: c < F.col(f"c{a}"))) + 1).drop("cuts")
+            rows = rows.join(cuts, by).withColumn(f"s{a}", F.size(F.filter("cuts", _below(F.col(f"c{a}")))) + 1).drop("cuts")
         else:
             rows = rows.withColumn(f"s{a}", F.lit(1))
         by.append(f"s{a}")

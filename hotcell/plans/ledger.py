@@ -83,7 +83,8 @@ def converged_at(ledger: DataFrame, metric: str, eps: float = 0.2, window: int =
     """First seq from which the moving median stays within eps of the last one."""
     each = ledger.where(F.col("metric") == metric).groupBy("approach", "seq").agg(F.sum("value").alias("value"))
     w = Window.partitionBy("approach").orderBy("seq")
-    moving = each.withColumn("median", F.median("value").over(w.rowsBetween(-(window - 1), 0)))
+    held = F.sort_array(F.collect_list("value").over(w.rowsBetween(-(window - 1), 0)))
+    moving = each.withColumn("held", held).withColumn("median", F.get("held", F.floor(F.size("held") / 2).cast("int"))).drop("held")
     last = moving.groupBy("approach").agg(F.max_by("median", "seq").alias("last"))
     late = moving.join(last, "approach").where(F.col("median") > F.col("last") * (1 + eps)).groupBy("approach").agg((F.max("seq") + 1).alias("seq"))
     return last.join(late, "approach", "left").select("approach", F.coalesce("seq", F.lit(1)).alias("seq"))
