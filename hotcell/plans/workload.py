@@ -102,7 +102,7 @@ def to_frame(spark: SparkSession, queries: list[RangeQuery]) -> DataFrame:
 def to_values(queries: list[RangeQuery]) -> str:
     """The same as SQL: (seq, ds, lo0.., hi0..), one row a query and dataset; doubles are written so that they read back."""
     dims = len(queries[0].box.lo)
-    rows = [f"({q.seq}, {d}, {', '.join(_literal(x) for x in (*q.box.lo, *q.box.hi))})" for q in queries for d in q.datasets]
+    rows = [f"(CAST({q.seq} AS BIGINT), {d}, {', '.join(_literal(x) for x in (*q.box.lo, *q.box.hi))})" for q in queries for d in q.datasets]
     names = ["seq", "ds", *(f"lo{a}" for a in range(dims)), *(f"hi{a}" for a in range(dims))]
     return f"(SELECT * FROM (VALUES {', '.join(rows)}) AS v({', '.join(names)}))"
 

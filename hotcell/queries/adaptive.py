@@ -170,7 +170,7 @@ def _udtf_cells(s, d):
 def _cells_closed():
     from .common import values_sql
 
-    return f"SELECT * FROM {values_sql([(2, c) for c in sorted({TREE.pack(2, (i, j, k)) for i in range(16) for j in range(16) for k in range(16) if TREE.bounds(2, TREE.pack(2, (i, j, k))).meets(CENTRAL) and all(h > lo for h, lo in zip(TREE.bounds(2, TREE.pack(2, (i, j, k))).hi, CENTRAL.lo))})], 'level, cell')}"
+    return f"SELECT CAST(level AS INTEGER) AS level, cell FROM {values_sql([(2, c) for c in sorted({TREE.pack(2, (i, j, k)) for i in range(16) for j in range(16) for k in range(16) if TREE.bounds(2, TREE.pack(2, (i, j, k))).meets(CENTRAL) and all(h > lo for h, lo in zip(TREE.bounds(2, TREE.pack(2, (i, j, k))).hi, CENTRAL.lo))})], 'level, cell')}"
 
 
 QUERIES["udtf_cells"] = _udtf_cells
@@ -183,5 +183,5 @@ def _udtf_route(s, d):
 
 
 QUERIES["udtf_route"] = _udtf_route
-SQL["udtf_route"] = "SELECT 'superset' AS kind, 7 AS source, 5 AS mask"
+SQL["udtf_route"] = "SELECT 'superset' AS kind, CAST(7 AS BIGINT) AS source, CAST(5 AS BIGINT) AS mask"
 QUERIES["occupied_cells"] = lambda s, d: occupied(LINE.load(s, d), TREE, 2).groupBy("ds").agg(F.count("*").alias("cells"), F.sum("n_obj").alias("objects"))

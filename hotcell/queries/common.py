@@ -60,7 +60,7 @@ def values_frame(spark: SparkSession, rows: list[tuple], schema: str) -> DataFra
 
 
 def values_sql(rows: list[tuple], names: str) -> str:
-    lit = lambda x: "NULL" if x is None else f"'{x}'" if isinstance(x, str) else _literal(x) if isinstance(x, float) else str(x)
+    lit = lambda x: "NULL" if x is None else f"'{x}'" if isinstance(x, str) else _literal(x) if isinstance(x, float) else f"CAST({x} AS BIGINT)"
     return f"(SELECT * FROM (VALUES {', '.join('(' + ', '.join(map(lit, r)) + ')' for r in rows)}) AS v({names}))"
 
 

@@ -70,10 +70,10 @@ SQL["tile_neighbours"] = f"{_PAGES} SELECT x.ds, x.page AS page, y.page AS neigh
 # --- thresholds -------------------------------------------------------------------------------------------------------
 _VOLUMES = (1e-2, 1e-3, 1e-4, 1e-6)
 _TABLE = [(ppl, v, levels_to_converge(1.0, v, 4.0, ppl)) for ppl in (8, 64) for v in _VOLUMES]
-QUERIES["levels_to_converge_table"] = lambda s, d: values_frame(s, _TABLE, "ppl int, volume double, levels int")
+QUERIES["levels_to_converge_table"] = lambda s, d: values_frame(s, _TABLE, "ppl long, volume double, levels int")
 SQL["levels_to_converge_table"] = f"SELECT ppl, volume, CAST(ceil(ln(1 / (volume * 4)) / ln(ppl)) AS INTEGER) AS levels FROM {values_sql([r[:2] for r in _TABLE], 'ppl, volume')}"
 _NEEDS = [(level, v, needs_refine(level, v, 4.0, 64)) for level in range(5) for v in (*_VOLUMES, 1 / 256, 1 / 16384)]
-QUERIES["needs_refine_table"] = lambda s, d: values_frame(s, _NEEDS, "level int, volume double, refine boolean")
+QUERIES["needs_refine_table"] = lambda s, d: values_frame(s, _NEEDS, "level long, volume double, refine boolean")
 SQL["needs_refine_table"] = f"SELECT level, volume, power(64e0, -level) > 4 * volume AS refine FROM {values_sql([r[:2] for r in _NEEDS], 'level, volume')}"
 
 # --- routing over a fixed directory -----------------------------------------------------------------------------------
@@ -88,7 +88,7 @@ _EXPECTED = {
 
 def _routes(wanted):
     rows = [(mask_of(q), n, *r) for q in wanted for n, r in enumerate(choose(mask_of(q), {_A: 1, _B: 2, _C: 3}))]
-    return lambda s, d: values_frame(s, rows, "need long, place int, kind string, source long, mask long")
+    return lambda s, d: values_frame(s, rows, "need long, place long, kind string, source long, mask long")
 
 
 for _kind, _cases in [*_EXPECTED.items(), ("plan_all", {k: v for c in _EXPECTED.values() for k, v in c.items()})]:

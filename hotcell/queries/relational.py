@@ -51,8 +51,8 @@ _VERSIONS = [(1, 1), (4, 2), (9, 3), (20, 4)]
 
 
 def _asof(s, d):
-    versions = values_frame(s, _VERSIONS, "seq long, version int")
-    both = to_frame(s, _Q).select("seq", F.lit(None).cast("int").alias("version"), F.lit(1).alias("side")).unionByName(versions.withColumn("side", F.lit(0)))
+    versions = values_frame(s, _VERSIONS, "seq long, version long")
+    both = to_frame(s, _Q).select("seq", F.lit(None).cast("long").alias("version"), F.lit(1).alias("side")).unionByName(versions.withColumn("side", F.lit(0)))
     w = Window.orderBy("seq", "side").rowsBetween(Window.unboundedPreceding, 0)  # a query log and its catalog versions are metadata
     return both.withColumn("version", F.last("version", ignorenulls=True).over(w)).where("side = 1").select("seq", "version")
 
@@ -68,7 +68,7 @@ SQL["join_lateral_top"] = f"SELECT ds, {_KEY} FROM (SELECT *, row_number() OVER
 # --- aggregates over a fixed ledger --------------------------------------------------------------------------------------
 _L = [(m, a, p, float(m * 10 + len(a) + len(p))) for m in (1, 3, 5) for a in ("adaptive", "grid") for p in ("build", "query")]
 _LS = values_sql(_L, "m, approach, phase, value")
-_led = lambda s: values_frame(s, _L, "m int, approach string, phase string, value double")
+_led = lambda s: values_frame(s, _L, "m long, approach string, phase string, value double")
 QUERIES["agg_rollup_fig4"] = lambda s, d: _led(s).rollup("m", "approach", "phase").agg(F.sum("value").alias("total"))
 SQL["agg_rollup_fig4"] = f"SELECT m, approach, phase, sum(value) AS total FROM {_LS} GROUP BY ROLLUP (m, approach, phase)"
 QUERIES["agg_cube"] = lambda s, d: _led(s).cube("m", "approach").agg(F.sum("value").alias("total"))
@@ -95,7 +95,7 @@ _C = f"(SELECT ds, {cell_sql(TREE, 1)} AS cell, count(*) AS n FROM {_O} GROUP BY
 _cells = lambda s, d: assign_centre(LINE.load(s, d), TREE, 1).groupBy("ds", "cell").agg(F.count("*").alias("n"))
 _hot = Window.partitionBy("ds").orderBy(F.desc("n"), "cell")
 QUERIES["win_rank_hot_cells"] = lambda s, d: _cells(s, d).select("ds", "cell", F.row_number().over(_hot).alias("place"), F.rank().over(Window.partitionBy("ds").orderBy(F.desc("n"))).alias("rank"), F.dense_rank().over(Window.partitionBy("ds").orderBy(F.desc("n"))).alias("dense"))
-SQL["win_rank_hot_cells"] = f"SELECT ds, cell, row_number() OVER (PARTITION BY ds ORDER BY n DESC, cell) AS place, rank() OVER (PARTITION BY ds ORDER BY n DESC) AS rank, dense_rank() OVER (PARTITION BY ds ORDER BY n DESC) AS dense FROM {_C}"
+SQL["win_rank_hot_cells"] = f"SELECT ds, cell, CAST(row_number() OVER (PARTITION BY ds ORDER BY n DESC, cell) AS INTEGER) AS place, CAST(rank() OVER (PARTITION BY ds ORDER BY n DESC) AS INTEGER) AS rank, CAST(dense_rank() OVER (PARTITION BY ds ORDER BY n DESC) AS INTEGER) AS dense FROM {_C}"
 QUERIES["win_running_total"] = lambda s, d: _cells(s, d).select("ds", "cell", F.sum("n").over(_hot.rowsBetween(Window.unboundedPreceding, 0)).alias("running"))
 SQL["win_running_total"] = f"SELECT ds, cell, CAST(sum(n) OVER (PARTITION BY ds ORDER BY n DESC, cell ROWS UNBOUNDED PRECEDING) AS BIGINT) AS running FROM {_C}"
 QUERIES["win_moving_avg"] = lambda s, d: _cells(s, d).select("ds", "cell", F.avg("n").over(Window.partitionBy("ds").orderBy("cell").rowsBetween(-4, 0)).alias("smooth"))
@@ -103,7 +103,7 @@ SQL["win_moving_avg"] = f"SELECT ds, cell, avg(n) OVER (PARTITION BY ds ORDER BY
 QUERIES["win_lag_change"] = lambda s, d: _cells(s, d).select("ds", "cell", (F.col("n") - F.lag("n").over(Window.partitionBy("ds").orderBy("cell"))).alias("change"))
 SQL["win_lag_change"] = f"SELECT ds, cell, n - lag(n) OVER (PARTITION BY ds ORDER BY cell) AS change FROM {_C}"
 QUERIES["win_ntile_slabs"] = lambda s, d: LINE.load(s, d).withColumn("slab", F.ntile(4).over(Window.partitionBy("ds").orderBy("c0", *LINE.key))).groupBy("ds", "slab").agg(F.count("*").alias("n"), F.min("c0").alias("least"))
-SQL["win_ntile_slabs"] = f"SELECT ds, slab, count(*) AS n, min(c0) AS least FROM (SELECT *, ntile(4) OVER (PARTITION BY ds ORDER BY c0, {_KEY}) AS slab FROM {_O}) GROUP BY ds, slab"
+SQL["win_ntile_slabs"] = f"SELECT ds, slab, count(*) AS n, min(c0) AS least FROM (SELECT *, CAST(ntile(4) OVER (PARTITION BY ds ORDER BY c0, {_KEY}) AS INTEGER) AS slab FROM {_O}) GROUP BY ds, slab"
 QUERIES["win_range_frame"] = lambda s, d: EVENT.load(s, d).select("event_id", F.count("*").over(Window.partitionBy("ds").orderBy("c0").rangeBetween(-3600, 0)).alias("last_hour"))
 SQL["win_range_frame"] = f"SELECT event_id, count(*) OVER (PARTITION BY ds ORDER BY c0 RANGE BETWEEN 3600 PRECEDING AND CURRENT ROW) AS last_hour FROM ({EVENT.duckdb()})"
 QUERIES["topk_cells"] = lambda s, d: _cells(s, d).orderBy(F.desc("n"), "ds", "cell").limit(10)
