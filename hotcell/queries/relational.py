@@ -61,8 +61,8 @@ QUERIES["join_asof_catalog"] = _asof
 SQL["join_asof_catalog"] = f"SELECT q.seq, v.version FROM (SELECT DISTINCT seq FROM {_V}) q ASOF JOIN {values_sql(_VERSIONS, 'seq, version')} v ON q.seq >= v.seq"
 QUERIES["join_payload_star"] = lambda s, d: s.read.parquet(f"{d}/supplier.parquet").join(F.broadcast(s.read.parquet(f"{d}/nation.parquet")), F.col("s_nationkey") == F.col("n_nationkey")).join(F.broadcast(s.read.parquet(f"{d}/region.parquet")), F.col("n_regionkey") == F.col("r_regionkey")).groupBy("r_name").agg(F.count("*").alias("n"), F.min("s_acctbal").alias("least"))
 SQL["join_payload_star"] = "SELECT r_name, count(*) AS n, min(s_acctbal) AS least FROM supplier JOIN nation ON s_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY r_name"
-_top = Window.partitionBy("ds").orderBy(F.desc("c1"), *LINE.key)
-QUERIES["join_lateral_top"] = lambda s, d: answers(LINE.load(s, d).withColumn("k", F.row_number().over(_top)).where("k = 1"), LINE)
+_top = lambda: Window.partitionBy("ds").orderBy(F.desc("c1"), *LINE.key)
+QUERIES["join_lateral_top"] = lambda s, d: answers(LINE.load(s, d).withColumn("k", F.row_number().over(_top())).where("k = 1"), LINE)
 SQL["join_lateral_top"] = f"SELECT ds, {_KEY} FROM (SELECT *, row_number() OVER (PARTITION BY ds ORDER BY c1 DESC, {_KEY}) AS k FROM {_O}) WHERE k = 1"
 
 # --- aggregates over a fixed ledger --------------------------------------------------------------------------------------
@@ -93,10 +93,10 @@ SQL["agg_histogram"] = f"SELECT CAST(floor(c2 / 150e0) AS BIGINT) + 1 AS quarter
 # --- windows -------------------------------------------------------------------------------------------------------------
 _C = f"(SELECT ds, {cell_sql(TREE, 1)} AS cell, count(*) AS n FROM {_O} GROUP BY ALL)"
 _cells = lambda s, d: assign_centre(LINE.load(s, d), TREE, 1).groupBy("ds", "cell").agg(F.count("*").alias("n"))
-_hot = Window.partitionBy("ds").orderBy(F.desc("n"), "cell")
-QUERIES["win_rank_hot_cells"] = lambda s, d: _cells(s, d).select("ds", "cell", F.row_number().over(_hot).alias("place"), F.rank().over(Window.partitionBy("ds").orderBy(F.desc("n"))).alias("rank"), F.dense_rank().over(Window.partitionBy("ds").orderBy(F.desc("n"))).alias("dense"))
+_hot = lambda: Window.partitionBy("ds").orderBy(F.desc("n"), "cell")
+QUERIES["win_rank_hot_cells"] = lambda s, d: _cells(s, d).select("ds", "cell", F.row_number().over(_hot()).alias("place"), F.rank().over(Window.partitionBy("ds").orderBy(F.desc("n"))).alias("rank"), F.dense_rank().over(Window.partitionBy("ds").orderBy(F.desc("n"))).alias("dense"))
 SQL["win_rank_hot_cells"] = f"SELECT ds, cell, CAST(row_number() OVER (PARTITION BY ds ORDER BY n DESC, cell) AS INTEGER) AS place, CAST(rank() OVER (PARTITION BY ds ORDER BY n DESC) AS INTEGER) AS rank, CAST(dense_rank() OVER (PARTITION BY ds ORDER BY n DESC) AS INTEGER) AS dense FROM {_C}"
-QUERIES["win_running_total"] = lambda s, d: _cells(s, d).select("ds", "cell", F.sum("n").over(_hot.rowsBetween(Window.unboundedPreceding, 0)).alias("running"))
+QUERIES["win_running_total"] = lambda s, d: _cells(s, d).select("ds", "cell", F.sum("n").over(_hot().rowsBetween(Window.unboundedPreceding, 0)).alias("running"))
 SQL["win_running_total"] = f"SELECT ds, cell, CAST(sum(n) OVER (PARTITION BY ds ORDER BY n DESC, cell ROWS UNBOUNDED PRECEDING) AS BIGINT) AS running FROM {_C}"
 QUERIES["win_moving_avg"] = lambda s, d: _cells(s, d).select("ds", "cell", F.avg("n").over(Window.partitionBy("ds").orderBy("cell").rowsBetween(-4, 0)).alias("smooth"))
 SQL["win_moving_avg"] = f"SELECT ds, cell, avg(n) OVER (PARTITION BY ds ORDER BY cell ROWS 4 PRECEDING) AS smooth FROM {_C}"
