@@ -83,6 +83,10 @@ class SegmentStore:
             out = part if out is None else out.unionByName(part)
         return out
 
+    def write_bucketed(self, rows: DataFrame, table: str, buckets: int) -> None:
+        """A table bucketed by cell, for joins on cells that need no exchange."""
+        rows.write.bucketBy(buckets, "cell").sortBy("cell").mode("overwrite").saveAsTable(table)
+
     def size(self, segment: str) -> int:
         """Bytes of a segment."""
         jvm = self.spark.sparkContext._jvm

@@ -150,3 +150,29 @@ def test_rejects_and_bad_mapping(spark, sf):
 def test_overlong_query_lists_are_ordered():
     assert [q.seq for q in workload(LINE.universe, 5, 10, 2, "zipf", 1e-3)] == [1, 2, 3, 4, 5]
     assert isinstance(workload(LINE.universe, 1, 10, 9, "uniform", 1e-6)[0], RangeQuery)
+
+
+def test_coarser_members_can_be_split_to_the_finest(spark, line):
+    scheme = Scheme(LINE.universe, 2)
+    own = engine(spark, line, scheme, Params(merge_policy="to_finest"))
+    for _ in range(3):  # dataset 0 goes deeper alone
+        own.range_query(CENTRAL, [0])
+    for _ in range(3):
+        step = own.range_query(CENTRAL, [0, 1, 2])
+    assert mask_of([0, 1, 2]) in own.files
+    same(scan_range(line, CENTRAL, [0, 1, 2]), step.answers)
+    same(scan_range(line, CENTRAL, [0, 1, 2]), own.range_query(CENTRAL, [0, 1, 2]).answers)
+    assert {r.kind for r in own.explain(CENTRAL, [0, 1, 2])} == {"exact"}
+    for d in (0, 1, 2):
+        assert abs(sum(scheme.volume(level) for level, _ in own.leaves[d]) - 1) < 1e-9
+
+
+def test_arrivals_reach_leaves_and_leave_merge_files(spark, line):
+    early, late = line.where("l_orderkey % 3 <> 0"), line.where("l_orderkey % 3 = 0")
+    own = engine(spark, early, Scheme(LINE.universe, 2))
+    for _ in range(4):
+        own.range_query(CENTRAL, [0, 1, 2])
+    own.append(late)
+    same(scan_range(line, CENTRAL, [0, 1, 2, 5]), own.range_query(CENTRAL, [0, 1, 2, 5]).answers)
+    sizes = {r[0]: r[1] for r in line.groupBy("ds").count().collect()}
+    assert all(sum(r.n for r in own.leaves[d].values()) == sizes[d] for d in (0, 1, 2, 5))
