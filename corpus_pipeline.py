@@ -8,7 +8,7 @@ of a group by (id, text) stays, null ids last.
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from hotcell.llm import bpe, decontaminate, line_dedup, simhash, toxicity
@@ -29,17 +29,18 @@ def drop_repeated_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Da
 
 def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each component stays: shingles of five words, at most three differing bits."""
-    found = simhash.near_duplicates(docs.withColumn("row", F.monotonically_increasing_id()), size=5, radius=3, keep=("doc_id", "row"))
-    kept = found.groupBy("component_id").agg(F.min_by("row", F.struct(F.col("doc_id").isNull(), "doc_id", "row")).alias("row"))
+    numbered = docs.withColumn("__row", F.monotonically_increasing_id())
+    found = simhash.near_duplicates(numbered, size=5, radius=3, keep=("doc_id", "__row"))
+    kept = found.groupBy("component_id").agg(F.min_by("__row", F.struct(F.col("doc_id").isNull(), "doc_id", "__row")).alias("__row"))
     # the row numbers are those of the same files read again, in the same order
-    return docs.withColumn("row", F.monotonically_increasing_id()).join(kept.select("row"), "row", "left_semi").drop("row")
+    return numbered.join(kept.select("__row"), "__row", "left_semi").drop("__row")
 
 
 def drop_contaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """The contract's rule decides; the texts pass through beside the row's verdict."""
-    numbered = docs.withColumn("row", F.monotonically_increasing_id())
-    bad = decontaminate.contamination(docs, table(spark, sf_dir, "benchmark")).where("contaminated").select("row")
-    return numbered.join(bad, "row", "left_anti").drop("row")
+    numbered = docs.withColumn("__row", F.monotonically_increasing_id())
+    bad = decontaminate.contamination(docs, table(spark, sf_dir, "benchmark")).where("contaminated").select(F.col("row").alias("__row"))
+    return numbered.join(bad, "__row", "left_anti").drop("__row")
 
 
 def encode(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -13,18 +13,21 @@ from __future__ import annotations
 import base64
 import hashlib
 import struct
+from array import array
 from collections.abc import Iterable, Iterator
+from copy import copy
 from itertools import chain, islice
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 
-from .common import blocks, table, texts_of
+from .common import arrow_mapped, blocks, table, texts_of
 
 #: Symbol of byte 0; the 256 symbols are letters without white space.
 SYMBOL_BASE = 0x100
 #: Entries of a worker's pre-token memory; it is emptied when full.
-MEMORY = 300_000
+MEMORY = 120_000
 #: Characters above which a text is split into pre-tokens piece by piece.
 LONG = 1 << 20
 
@@ -84,6 +87,7 @@ class Codec:
         self.split = regex.compile(pattern)
         self.shift = {b: SYMBOL_BASE + b for b in range(256)}
         self.known: dict[str, tuple[int, ...]] = {}
+        self.other: Codec | None = None
 
     def learn(self, pretokens: set[str]) -> None:
         """Puts the ids of unseen pre-tokens into the memory."""
@@ -127,25 +131,42 @@ class Codec:
     def decode(self, ids: list[int]) -> bytes:
         return b"".join(map(self.bytes_of.__getitem__, ids))
 
-    def digests(self, texts: list[str]) -> list[tuple[int, str, str]]:
-        """For each text: number of ids, digest of the comma-joined ids, digest of the decoded bytes."""
+    def digests(self, texts: list[str], ids: list[array] | None = None) -> list[tuple[int, str, str]]:
+        """For each text: number of ids, digest of the comma-joined ids, digest of the decoded bytes.
+
+        The ids themselves are added to ``ids`` if there is such a list.
+        """
         whole = [self.split.findall(t) if len(t) <= LONG else None for t in texts]
         self.prepare([p for p in whole if p is not None])
-        made = [self._digest([self.joined(p)]) if p is not None else None for p in whole]
-        return [m if m is not None else self._digest(self._long(t)) for m, t in zip(made, texts, strict=True)]
+        out = []
+        for p, t in zip(whole, texts, strict=True):
+            held = array("i")
+            # a long text may empty the memory that the others count on, so it has one of its own
+            out.append(self._digest([self.joined(p)], held) if p is not None else self.apart()._digest(self.apart()._long(t), held))
+            if ids is not None:
+                ids.append(held)
+        return out
+
+    def apart(self) -> Codec:
+        """The same codec with a memory of its own."""
+        if self.other is None:
+            self.other = copy(self)
+            self.other.known, self.other.other = {}, self.other
+        return self.other
 
     def _long(self, text: str) -> Iterator[list[int]]:
         for part in self.pieces(text):
             self.prepare([part])
             yield self.joined(part)
 
-    def _digest(self, parts: Iterable[list[int]]) -> tuple[int, str, str]:
+    def _digest(self, parts: Iterable[list[int]], held: array) -> tuple[int, str, str]:
         n, listed, decoded = 0, hashlib.sha256(), hashlib.sha256()
         for ids in parts:
             if ids:
                 listed.update((("," if n else "") + ",".join(map(self.text_of.__getitem__, ids))).encode())
                 decoded.update(self.decode(ids))
                 n += len(ids)
+                held.extend(ids)
         return n, listed.hexdigest(), decoded.hexdigest()
 
 
@@ -178,15 +199,16 @@ def encode(docs: DataFrame, vocabulary: bytes, pattern: str, keep: tuple[str, ..
         own = codec(sent.value, pattern)
         for b in blocks(batches):
             texts = texts_of(b)
-            made = own.digests(texts)
+            ids = [] if with_ids else None
+            made = own.digests(texts, ids)
             columns = [b.column(i) for i in range(len(keep))] + [pa.array([m[0] for m in made], pa.int64()), pa.array([m[1] for m in made], pa.string()), pa.array([m[2] for m in made], pa.string())]
             names = [*keep, "n_tokens", "ids_sha256", "decoded_sha256"]
             if with_ids:
-                columns.append(pa.array([own.encode(t) for t in texts], pa.list_(pa.int32())))
+                columns.append(pa.ListArray.from_arrays(np.concatenate([[0], np.cumsum([len(i) for i in ids])]).astype(np.int32), np.concatenate([np.frombuffer(i, np.int32) for i in ids])))
                 names.append("ids")
             yield pa.RecordBatch.from_arrays(columns, names)
 
-    return docs.select(*keep, "text").mapInArrow(run, fields)
+    return arrow_mapped(docs.select(*keep, "text"), run, fields)
 
 
 def decode(ids: DataFrame, vocabulary: bytes, pattern: str, keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
@@ -200,7 +222,7 @@ def decode(ids: DataFrame, vocabulary: bytes, pattern: str, keep: tuple[str, ...
             out = [None if x is None else own.decode(x).decode("utf-8", "replace") for x in b.column(len(keep)).to_pylist()]
             yield pa.RecordBatch.from_arrays([*(b.column(i) for i in range(len(keep))), pa.array(out, pa.string())], [*keep, "text"])
 
-    return ids.select(*keep, "ids").mapInArrow(run, fields)
+    return arrow_mapped(ids.select(*keep, "ids"), run, fields)
 
 
 def op1_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -14,6 +14,9 @@ from pyspark.sql import functions as F
 
 #: Bytes above which a table is not broadcast; every broadcast below checks it or has a constant size.
 BROADCAST_LIMIT = 64 << 20
+#: Bytes of an Arrow batch.
+BATCH = 8 << 20
+CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
 
 
 def shared_dir(spark: SparkSession) -> str:
@@ -55,16 +58,27 @@ def written(df: DataFrame, name: str) -> tuple[DataFrame, str]:
     """Cuts the lineage: writes ``df`` as Parquet in the shared folder and reads it again."""
     spark = df.sparkSession
     path = fresh_path(spark, name)
-    df.write.parquet(path)
+    before = spark.conf.get(CLEANUP)
+    spark.conf.set(CLEANUP, "true")  # what the write shuffled goes with it; nothing else reads that
+    try:
+        df.write.parquet(path)
+    finally:
+        spark.conf.set(CLEANUP, before)
     _left.append((spark, path))
     return spark.read.schema(df.schema).parquet(path), path
 
 
+def arrow_mapped(df: DataFrame, run, schema) -> DataFrame:
+    """``mapInArrow`` with batches of bounded bytes, so that long texts do not pile up on both sides of the pipe."""
+    df.sparkSession.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", str(BATCH))
+    return df.mapInArrow(run, schema)
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def blocks(batches: Iterator[pa.RecordBatch], column: str = "text", most: int = 4 << 20) -> Iterator[pa.RecordBatch]:
+def blocks(batches: Iterator[pa.RecordBatch], column: str = "text", most: int = 1 << 20) -> Iterator[pa.RecordBatch]:
     """Cuts Arrow batches so that the texts of one slice hold about ``most`` bytes (one longer text stands alone)."""
     for batch in batches:
         sizes = pc.binary_length(batch.column(column)).fill_null(0).to_numpy(zero_copy_only=False)

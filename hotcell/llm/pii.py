@@ -19,7 +19,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 
-from .common import blocks, table
+from .common import arrow_mapped, blocks, table
 
 #: Fixed order of the kinds.
 KINDS = ("email", "ip", "card", "phone")
@@ -316,7 +316,7 @@ def find(docs: DataFrame, labelled: list[tuple[str, list[Span]]] | None = None,
             both = pa.array([listed(in_order(x + y)) for x, y in zip(base, more, strict=True)], pa.string())
             yield pa.RecordBatch.from_arrays([*(b.column(i) for i in range(len(keep))), *counts, digest, both], [*keep, *(f"n_{k}" for k in KINDS), "base_sha256", "spans"])
 
-    return docs.select(*keep, "text").mapInArrow(run, fields)
+    return arrow_mapped(docs.select(*keep, "text"), run, fields)
 
 
 def op6_pii(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -21,12 +21,12 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import blocks, table, written
+from .common import arrow_mapped, blocks, table, written
 
 PASSAGE, GRAM = 50, 25
 #: Odd bases of the rolling digests, and the entries of a worker's word memory.
 BASES = (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F)
-MEMORY = 500_000
+MEMORY = 200_000
 
 
 class Hasher:
@@ -95,7 +95,7 @@ def retained(docs: DataFrame, passage: int, gram: int) -> DataFrame:
             take = pa.array(owner)
             yield pa.RecordBatch.from_arrays([pa.array(gs, mask=times == 0), pa.array(ids, pa.int64()).take(take), pa.array(digests, pa.int64()).take(take), pa.array(ats.astype(np.int32)), pa.array(times.astype(np.int32))], ["g", "doc_id", "t", "place", "times"])
 
-    return docs.select("doc_id", "t", "text").mapInArrow(run, "g long, doc_id long, t long, place int, times int")
+    return arrow_mapped(docs.select("doc_id", "t", "text"), run, "g long, doc_id long, t long, place int, times int")
 
 
 def extended(docs: DataFrame, passage: int, gram: int) -> DataFrame:
@@ -115,7 +115,7 @@ def extended(docs: DataFrame, passage: int, gram: int) -> DataFrame:
                 n = len(start)
                 yield pa.RecordBatch.from_arrays([pa.array(x), pa.array(y), pa.array([i] * n, pa.int64()), pa.array([t] * n, pa.int64()), pa.array(start.astype(np.int32))], ["x", "y", "doc_id", "t", "start"])
 
-    return docs.select("doc_id", "t", "places", "text").mapInArrow(run, "x long, y long, doc_id long, t long, start int")
+    return arrow_mapped(docs.select("doc_id", "t", "places", "text"), run, "x long, y long, doc_id long, t long, start int")
 
 
 def joined_spans(starts: DataFrame, passage: int) -> DataFrame:

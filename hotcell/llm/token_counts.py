@@ -20,7 +20,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .bpe import read_vocabulary
-from .common import blocks, fresh_path, remove, table, texts_of, _left
+from .common import arrow_mapped, blocks, fresh_path, remove, table, texts_of, _left
 
 VOCABULARY = "byte_bpe_50k.json"
 CACHE_SCHEMA = "content string, tokenizer string, n_tokens long"
@@ -83,7 +83,7 @@ def count_tokens(docs: DataFrame, path: str, cache: str, limit: int = 1024, keep
             n = count(texts_of(b))
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array([version] * len(n), pa.string()), pa.array(n, pa.int64())], ["content", "tokenizer", "n_tokens"])
 
-    misses.mapInArrow(run, CACHE_SCHEMA).write.mode("append").parquet(cache)
+    arrow_mapped(misses, run, CACHE_SCHEMA).write.mode("append").parquet(cache)
     return keyed.join(stored_counts(spark, cache, version), "content").select(*keep, "n_bytes", "n_tokens", (F.col("n_tokens") > limit).alias("over_limit"))
 
 

@@ -18,7 +18,7 @@ from __future__ import annotations
 
 import math
 import re
-from collections import Counter, defaultdict
+from collections import defaultdict
 from collections.abc import Iterator
 
 import numpy as np
@@ -26,13 +26,15 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import blocks, table
+from .common import arrow_mapped, blocks, table
 
 DECAY, SPAN = 0.5, 7
 #: Letters are 1 to 63, other characters 0; words longer than WIDE are cut into overlapping windows.
 CODES, WIDE = 64, 24
-SAMPLE, LONGEST = 4000, 20_000
-LANDMARKS, MEMORY = 320, 400_000
+SAMPLE, LONGEST = 3000, 20_000
+LANDMARKS, MEMORY = 320, 200_000
+#: Words whose features are held at once.
+BLOCK = 2_000
 #: Words of toxic texts that the machine is trained on at most.
 MOST_TELLING = 400
 #: Words whose decision is below the floor count as the floor.
@@ -111,8 +113,8 @@ class Machine:
 
     def decisions(self, words: list[str]) -> np.ndarray:
         out = np.full(len(words), FLOOR)
-        for at in range(0, len(words), 20_000):
-            m, owner = matrix(words[at : at + 20_000])
+        for at in range(0, len(words), BLOCK):
+            m, owner = matrix(words[at : at + BLOCK])
             d, low = dots(m, self.weight), least_norms(m)
             near = np.flatnonzero((low > 0) & (d > (FLOOR - self.bias) * low))
             if self.bias > FLOOR:  # then a negative product over the true norm may still be above the floor
@@ -185,18 +187,22 @@ def _nystrom(good: list[str], bad: list[str], landmarks: list[str]) -> Machine:
     return Machine(folded[index].astype(np.float32), bias)
 
 
-def telling(holders: dict[str, set[int]], docs: list[tuple[set[str], int]]) -> list[str]:
+def telling(held: dict[int, int], docs: list[tuple[np.ndarray, int]]) -> list[int]:
     """Words that only toxic texts hold, in more of them than chance explains, and not because those are near copies."""
     share = sum(1 for _, y in docs if y) / len(docs)
-    least = max(2, math.ceil(math.log(100 * max(1, len(holders))) / math.log(1 / share)) if share < 1 else 2)
-    out = []
+    least = max(2, math.ceil(math.log(100 * max(1, len(held))) / math.log(1 / share)) if share < 1 else 2)
+    often, out = np.array(sorted(w for w, n in held.items() if n >= least), np.int32), []
+    holders: dict[int, list[int]] = defaultdict(list)
+    for n, (ws, y) in enumerate(docs):
+        for w in np.intersect1d(ws, often).tolist() if y else ():
+            holders[w].append(n)
     for w in sorted(holders, key=lambda w: (-len(holders[w]), w)):
-        if len(holders[w]) < least or len(out) == MOST_TELLING:
+        if len(out) == MOST_TELLING:
             break
-        apart: list[set[str]] = []  # holders of which none is a near copy of another
-        for n in sorted(holders[w]):
+        apart: list[np.ndarray] = []  # holders of which none is a near copy of another
+        for n in holders[w]:
             ws = docs[n][0]
-            if all(2 * len(ws & x) < len(ws | x) for x in apart):
+            if all(3 * len(np.intersect1d(ws, x, True)) < len(ws) + len(x) for x in apart):
                 apart.append(ws)
             if len(apart) == least:
                 out.append(w)
@@ -214,22 +220,20 @@ def disguises(word: str) -> list[str]:
 
 def train(texts: list[str], toxic: list[int]) -> Machine | None:
     """None without texts of both labels."""
-    seen = dict(zip(texts, toxic, strict=True))  # copies count once
-    bags = [(words_of(t), y) for t, y in seen.items()]
+    ids: dict[str, int] = {}  # texts are held as arrays of word numbers
+    number = lambda t: np.array([ids.setdefault(w, len(ids)) for w in sorted(words_of(t))], np.int32)
+    bags = [(number(t), y) for t, y in dict(zip(texts, toxic, strict=True)).items()]  # copies count once
     # every fourth text is kept from the words to learn, for the probabilities
     docs, tried = [d for n, d in enumerate(bags) if n % 4], bags[::4]
     if len({y for _, y in tried}) < 2:
         docs = tried = bags
-    clean = Counter(w for ws, y in docs if not y for w in ws)
-    holders: dict[str, set[int]] = defaultdict(set)
-    for n, (ws, y) in enumerate(docs):
-        if y:
-            for w in ws:
-                if w not in clean and any(map(str.isalpha, w)):
-                    holders[w].add(n)
-    if not clean or not any(y for _, y in docs):
+    names = list(ids)
+    seen = [np.bincount(np.concatenate([np.empty(0, np.int32), *(ws for ws, y in docs if bool(y) == label)]), minlength=len(names)) for label in (False, True)]
+    clean = {names[k]: int(seen[0][k]) for k in np.flatnonzero(seen[0])}
+    held = {int(k): int(seen[1][k]) for k in np.flatnonzero((seen[1] > 0) & (seen[0] == 0)) if any(map(str.isalpha, names[k]))}
+    if not clean or not seen[1].any():
         return None
-    bad = telling(holders, docs)
+    bad = [names[k] for k in telling(held, docs)]
     if not bad:
         return None
     marks = bad
@@ -243,9 +247,8 @@ def train(texts: list[str], toxic: list[int]) -> Machine | None:
         hard = [rare[i] for i in np.argsort(-value, kind="stable")[:1500]]
         good = list(dict.fromkeys(good + hard))
         machine = _nystrom(good, bad, [*marks[: LANDMARKS * 2 // 3], *hard[: LANDMARKS // 6], *common[: LANDMARKS // 6]])
-    known = list({w for ws, _ in tried for w in ws})
-    value = dict(zip(known, machine.decisions(known), strict=True))
-    x = np.array([max((value[w] for w in ws), default=FLOOR) for ws, _ in tried])
+    value = machine.decisions(names)
+    x = np.array([value[ws].max(initial=FLOOR) for ws, _ in tried])
     y = np.array([bool(y) for _, y in tried])
     return _calibrated(machine, x, y)
 
@@ -326,7 +329,7 @@ def score(docs: DataFrame, machine: Machine | None, columns: list[str], keep_bel
             else:
                 yield out.filter(pa.array(value < keep_below))
 
-    return docs.select(*carried, "text").mapInArrow(run, schema)
+    return arrow_mapped(docs.select(*carried, "text"), run, schema)
 
 
 def op7_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
