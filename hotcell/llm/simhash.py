@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import blocks, table, written
+from .common import arrow_mapped, blocks, table, written
 from .components import components
 from .forest import Forest
 
@@ -27,6 +27,9 @@ SEED = 42
 #: Most classes of a tile (that many longs, twice, in one task) and elements of a block of comparisons.
 TILE, BLOCK = 1 << 15, 1 << 21
 
+#: A pair of tiles: population count and number of each.
+_PAIR = ("p", "i", "q", "j")
+
 _LOWER = bytes(b + 32 if 65 <= b <= 90 else b for b in range(256))
 
 
@@ -59,7 +62,7 @@ def fingerprints(docs: DataFrame, size: int, keep: tuple[str, ...] = ("doc_id",)
             fp = np.array([fingerprint((t or "").encode("utf-8", "surrogatepass"), size) for t in b.column("text").to_pylist()], np.uint64)
             yield pa.RecordBatch.from_arrays([*(b.column(i) for i in range(len(keep))), pa.array(fp.view(np.int64))], [*keep, "fp"])
 
-    return docs.select(*keep, "text").mapInArrow(run, fields)
+    return arrow_mapped(docs.select(*keep, "text"), run, fields)
 
 
 def compare(a: np.ndarray, b: np.ndarray | None, radius: int) -> np.ndarray:
@@ -89,16 +92,15 @@ def compare(a: np.ndarray, b: np.ndarray | None, radius: int) -> np.ndarray:
 
 def links(classes: DataFrame, radius: int, tile: int = TILE) -> DataFrame:
     """(v, m) edges that connect the classes (fp) as all links within the radius do."""
-    spark = classes.sparkSession
     counted = classes.withColumn("pc", F.bit_count("fp"))
-    tiles = counted.groupBy("pc").agg(F.ceil(F.count("*") / F.lit(tile)).cast("int").alias("k")).collect()  # 65 rows at most
-    of = {r["pc"]: r["k"] for r in tiles}
-    pairs = [(p, i, q, j) for p in of for q in of if p <= q <= p + radius for i in range(of[p]) for j in range(of[q]) if p < q or i <= j]
-    dealt = [(p, i, n, 0) for n, (p, i, q, j) in enumerate(pairs)] + [(q, j, n, 1) for n, (p, i, q, j) in enumerate(pairs) if (p, i) != (q, j)]
-    plan = spark.createDataFrame(dealt, "pc int, t int, pair long, side int")
-    sizes = spark.createDataFrame(list(of.items()), "pc int, k int")
+    sizes = counted.groupBy("pc").agg(F.ceil(F.count("*") / F.lit(tile)).cast("int").alias("k"))  # 65 rows at most
+    tiles = sizes.select("pc", F.explode(F.sequence(F.lit(0), F.col("k") - 1)).alias("t"))
+    reach = tiles.select(F.col("pc").alias("p"), F.col("t").alias("i"), F.explode(F.sequence("pc", F.col("pc") + radius)).alias("q"))
+    pairs = reach.join(tiles.select(F.col("pc").alias("q"), F.col("t").alias("j")), "q").where("p < q OR i <= j")
+    left = pairs.select(F.col("p").alias("pc"), F.col("i").alias("t"), F.lit(0).alias("side"), *_PAIR)
+    right = pairs.where("p <> q OR i <> j").select(F.col("q").alias("pc"), F.col("j").alias("t"), F.lit(1).alias("side"), *_PAIR)
     placed = counted.join(F.broadcast(sizes), "pc").withColumn("t", F.pmod(F.xxhash64("fp"), F.col("k")).cast("int"))
-    rows = placed.join(plan, ["pc", "t"]).select("pair", "side", "fp")
+    rows = placed.join(left.unionByName(right), ["pc", "t"]).select(*_PAIR, "side", "fp")
 
     def run(group: pa.Table) -> pa.Table:
         side, fp = group.column("side").to_numpy(), group.column("fp").to_numpy()
@@ -107,7 +109,7 @@ def links(classes: DataFrame, radius: int, tile: int = TILE) -> DataFrame:
         return pa.table({"v": pa.array(v, pa.int64()), "m": pa.array(m, pa.int64())})
 
     # a side that the hash left empty makes its pair a comparison of the other tile with itself, which adds nothing false
-    return rows.groupBy("pair").applyInArrow(run, "v long, m long")
+    return rows.groupBy(*_PAIR).applyInArrow(run, "v long, m long")
 
 
 def near_duplicates(docs: DataFrame, size: int, radius: int, keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
