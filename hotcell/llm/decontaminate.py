@@ -68,7 +68,7 @@ def contamination(docs: DataFrame, benchmark: DataFrame, width: int = WIDTH, sha
     items = windows.where(F.col("item_id").isNotNull()).groupBy("win").agg(F.collect_set("item_id").alias("items"))
     prefix = prefix.join(items, "win", "left").select("w", F.struct("win", "o", "len", F.coalesce("items", F.array().cast(f"array<{dict(benchmark.dtypes)['item_id']}>")).alias("items")).alias("p")).groupBy("w").agg(F.collect_list("p").alias("ps"))
     prefix, _ = written(prefix, "windows")
-    wanted = sketch(prefix.select(F.xxhash64("w").alias("h")), MARK_BITS, F.lit(1))
+    wanted, _ = sketch(prefix.select(F.xxhash64("w").alias("h")), MARK_BITS, F.lit(1))
     listed = docs.select(*keep, F.monotonically_increasing_id().alias("row"), words(F.col("text")).alias("ws"))
     at = F.array_compact(F.transform("ws", lambda w, i: F.when(F.get(wanted, bucket(F.xxhash64(w), MARK_BITS)) > 0, i)))
     around = F.transform(at, lambda i: F.struct(i.alias("at"), F.greatest(i - width + 1, F.lit(0)).alias("from"), F.slice(F.col("ws"), F.greatest(i - width + 2, F.lit(1)), 2 * width).alias("near")))

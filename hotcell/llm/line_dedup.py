@@ -1,11 +1,14 @@
 """Operator 2: line dedup by an exact set-similarity join over whole lines (DataFrame functions only).
 
 A line is the set of its space-separated words; a line without words is never removed. A line goes if an earlier line
-(by id, text digest, line number) has a Jaccard similarity of at least 0.8 with it. Equal sets are first collapsed into
-classes, which settles every exact copy however often it occurs. The classes' words are ordered by rarity, and classes
-that share a word of their prefixes, at places that still allow the overlap, with lengths that do too, are compared by
-their real words. Where the shared word is frequent, three words of a prefix longer by two are the key instead: similar
-sets share those as well, and no frequent word alone forms a group.
+(by id, line number, text digest) has a Jaccard similarity of at least 0.8 with it. Equal sets are first collapsed into
+classes, which settles every exact copy however often it occurs. The classes' words are ordered by rarity; classes that
+share a word of their prefixes, at places that still allow the overlap, with lengths that do too, are candidates, and the
+real words of their lines decide. Short lines of frequent words take two of them as the key, so that no frequent word
+alone forms a group of short lines.
+
+A class needs one earlier match only. So each first meets the few that come just before it among the holders of each of
+its keys, which settles nearly all of a group of near copies in linear work; only the others go through the whole join.
 
 Rows with equal id and text are one document and get the same result; null texts stay null, null ids come first. Empty
 tables give empty results; the columns of ``docs`` other than text (and n_chars, which is counted anew) are untouched.
@@ -14,11 +17,13 @@ tables give empty results; the columns of ``docs`` other than text (and n_chars,
 from __future__ import annotations
 
 import math
+from collections.abc import Callable
+from functools import reduce
 
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import table, written
+from .common import remove, table, written
 from .rarity import bucket, sketch
 
 #: Jaccard >= 4/5 means that 9 * overlap >= 4 * (both sizes).
@@ -29,88 +34,177 @@ SKETCH_BITS, RANK_STEPS = 18, 3
 HASH_BITS = 56
 #: A word is frequent if its bucket's count is so many times that of the mean bucket.
 FREQUENT = 8
+#: A prefix is longer by one word for each WIDER of it; sets that share only one of so many words are then told apart.
+WIDER = 10
 #: Smallest set that can resemble another one: 4 of 5 words.
 LEAST = 4
+#: Sets of up to SHORT words use pairs of frequent words, sets above LONG single words, those between both; no set of up
+#: to SHORT resembles one above LONG.
+SHORT, LONG = 12, 15
+#: Earlier holders of a key that a class meets before the whole join.
+LAGS = 16
+#: Of those, the ones that are compared by their words.
+TRIED = 16
+#: Runs over the keys, each with its share of them.
+PASSES = 2
 
 
 def _codes(line: Column, ranks: Column) -> Column:
     """Sorted codes of a line's distinct words, the rarest first: the rarity rank above the word's hash."""
-    hashed = F.transform(F.array_remove(F.split(line, " "), ""), lambda w: F.xxhash64(w))
-    return F.sort_array(F.array_distinct(F.transform(hashed, lambda h: F.shiftleft(F.get(ranks, bucket(h, SKETCH_BITS)).cast("long"), HASH_BITS).bitwiseOR(F.shiftrightunsigned(h, 64 - HASH_BITS)))))
-
-
-def _keys(codes: Column, frequent: Column) -> Column:
-    """(key, place) pairs of a class: each rare word of the prefix, and each triple of frequent words of the longer one."""
-    n = F.size(codes)
-    p = n - F.ceil(n * 0.8 - 1e-9).cast("int") + 1
-    short = F.slice(codes, 1, p)
-    alone = F.filter(F.transform(short, lambda c, i: F.struct(F.hash(c).alias("k"), i.alias("i"), (c < frequent).alias("rare"))), lambda x: x["rare"])
-    common = F.filter(F.transform(F.slice(codes, 1, p + 2), lambda c, i: F.struct(c.alias("c"), i.alias("i"))), lambda x: x["c"] >= frequent)
-    later = lambda i: F.filter(common, lambda y: y["i"] > i)
-    triples = F.flatten(
-        F.transform(
-            F.filter(common, lambda x: x["i"] < p),
-            lambda x: F.flatten(F.transform(later(x["i"]), lambda y: F.transform(later(y["i"]), lambda z: F.struct(F.hash(x["c"], y["c"], z["c"]).alias("k"), x["i"].alias("i"))))),
-        )
-    )
-    return F.when(n >= LEAST, F.concat(F.transform(alone, lambda x: F.struct(x["k"], x["i"])), triples))
+    rank = lambda w: F.shiftleft(F.get(ranks, bucket(F.xxhash64(w), SKETCH_BITS)).cast("long"), HASH_BITS)
+    code = lambda w: rank(w).bitwiseOR(F.shiftrightunsigned(F.xxhash64(w), 64 - HASH_BITS))
+    return F.sort_array(F.array_remove(F.array_distinct(F.transform(F.split(line, " "), code)), code(F.lit(""))))
+
+
+def _parity(codes: Column, half: int) -> Column:
+    """64 of 128 parities of the codes by their low bits; two sets differ in as many elements at least as all 128 do."""
+    bit = lambda c: F.when(c.bitwiseAND(64) == 64 * half, F.call_function("shiftleft", F.lit(1).cast("long"), c.bitwiseAND(63).cast("int"))).otherwise(0)
+    return F.aggregate(codes, F.lit(0).cast("long"), lambda a, c: a.bitwiseXOR(bit(c)))
+
+
+def _prefix(n: Column) -> Column:
+    """Words of a set of n of which any similar set must hold one."""
+    return n - F.ceil(n * 0.8 - 1e-9).cast("int") + 1
+
+
+def _shared(n: Column) -> Column:
+    """Words that similar sets of n and more must share within their longer prefixes."""
+    return F.floor(_prefix(n) / WIDER).cast("int") + 1
 
 
 def keyed_lines(docs: DataFrame) -> DataFrame:
-    """A row for each line with words: document key, line number, set digests, set size, join keys."""
-    words = docs.select(F.explode(F.split(F.replace(F.col("text"), F.lit("\n"), F.lit(" ")), " ")).alias("w"))
-    hashes = words.where(F.col("w") != "").select(F.xxhash64("w").alias("h"))
+    """A row for each line with words: document key, line number, set digests, size and parities, and the join keys.
+
+    ``single`` holds a key for each word of the prefix, longer by the words that must be shared less one; ``paired`` the
+    (key, place) of pairs of frequent words, the first of them in the prefix.
+    """
+    words = docs.select(F.explode(F.split(F.replace("text", F.lit("\n"), F.lit(" ")), " ")).alias("w"))
+    hashes = words.select(F.xxhash64("w").alias("h"))
     rank = lambda n: F.least(F.floor(F.log2(n + 1.0) * RANK_STEPS), F.lit(127))
-    ranks = sketch(hashes, SKETCH_BITS, rank(F.col("n")))
-    mean = hashes.count() / (1 << SKETCH_BITS)
-    frequent = F.lit(min(127, int(math.log2(FREQUENT * mean + 1) * RANK_STEPS)) << HASH_BITS)
-    lines = docs.select("doc", "th", F.posexplode(F.split("text", "\n")).alias("ln", "line"))
-    coded = lines.select("doc", "th", "ln", _codes(F.col("line"), ranks).alias("codes")).where(F.size("codes") > 0)
-    return coded.select("doc", "th", "ln", F.xxhash64("codes").alias("d1"), F.hash("codes").alias("d2"), F.size("codes").alias("n"), _keys(F.col("codes"), frequent).alias("keys"))
+    ranks, total = sketch(hashes, SKETCH_BITS, rank(F.col("n")))
+    frequent = F.lit(min(127, int(math.log2(FREQUENT * total / (1 << SKETCH_BITS) + 1) * RANK_STEPS)) << HASH_BITS)
+    lines = docs.select("doc", "th", F.posexplode(F.split("text", "\n")).alias("ln", "line")).where(F.trim("line") != "")
+    coded = lines.select("doc", "th", "ln", _codes(F.col("line"), ranks).alias("codes"))
+    n = F.size("codes")
+    cut = coded.select("doc", "th", "ln", F.xxhash64("codes").alias("d1"), F.hash("codes").alias("d2"), n.alias("n"), F.struct(_parity(F.col("codes"), 0).alias("a"), _parity(F.col("codes"), 1).alias("b")).alias("sig"), F.slice("codes", 1, _prefix(n) + F.greatest(_shared(n) - 1, F.lit(1))).alias("head"))
+    cut = cut.withColumn("r", F.when(F.col("n") <= LONG, F.size(F.filter("head", lambda c: c < frequent))))
+    taken = F.when(F.col("n") <= SHORT, F.least("r", _prefix(F.col("n")))).otherwise(_prefix(F.col("n")) + _shared(F.col("n")) - 1)
+    single = F.transform(F.slice("head", 1, taken), lambda c: F.hash(c))
+    places = F.sequence(F.col("r"), F.size("head") - 1)
+    pair = lambda x, y: F.struct(F.hash(F.get("head", x), F.get("head", y)).alias("k"), x.alias("i"))
+    paired = F.flatten(F.transform(places, lambda x: F.transform(F.filter(places, lambda y: (y > x) & (x < _prefix(F.col("n")))), lambda y: pair(x, y))))
+    some = (F.col("n") <= LONG) & (F.col("r") < _prefix(F.col("n")))
+    wide = F.col("n") >= LEAST
+    return cut.select("doc", "th", "ln", "d1", "d2", "n", "sig", F.when(wide, single).alias("single"), F.when(wide & some, paired).alias("paired"))
+
+
+def _verified(pairs: DataFrame, classes: DataFrame, docs: DataFrame) -> DataFrame:
+    """(d1, d2) of the late side of the pairs whose first lines, fetched from their documents, are similar by their words."""
+    at = lambda c: classes.select(F.col("d1").alias(c), F.struct("d1", "d2", "first").alias(f"{c}p"))
+    pairs = pairs.join(at("late"), "late").join(at("early"), "early").where("earlyp.first < latep.first")
+    line = lambda c: F.get(F.split("text", "\n"), F.col(f"{c}p.first.ln"))
+    key = lambda c: {"doc": F.col(f"{c}p.first.doc"), "th": F.col(f"{c}p.first.th")}
+    text = docs.select("doc", "th", "text")
+    one = pairs.withColumns(key("late")).join(text, ["doc", "th"]).select("latep", "earlyp", line("late").alias("a"))
+    two = one.withColumns(key("early")).join(text, ["doc", "th"]).select("latep", "a", line("early").alias("b"))
+    words = lambda c: F.array_distinct(F.array_remove(F.split(c, " "), ""))
+    sets = two.select("latep.d1", "latep.d2", words("a").alias("a"), words("b").alias("b"))
+    return sets.where(DENOMINATOR * F.size(F.array_intersect("a", "b")) >= NUMERATOR * (F.size("a") + F.size("b"))).select("d1", "d2")
+
+
+def _apart(sig: Column, other: Column) -> Column:
+    """Parities in which two classes differ: words in which they differ at least."""
+    return F.bit_count(sig["a"].bitwiseXOR(other["a"])) + F.bit_count(sig["b"].bitwiseXOR(other["b"]))
+
+
+def _possible(n: Column, i: Column, sig: Column, m: Column, j: Column, other: Column) -> Column:
+    """Length, place and parity bounds for two classes that meet at places i and j of their codes."""
+    both = n + m
+    # the word at hand is one of the first that must be shared, of which that many less one may lie before it
+    room = F.least(n - i, m - j) + _shared(F.least(n, m)) - 1
+    length = DENOMINATOR * F.least(n, m) >= NUMERATOR * both
+    return length & (DENOMINATOR * room >= NUMERATOR * both) & (DENOMINATOR * _apart(sig, other) <= both)
+
+
+def _holders(classes: DataFrame) -> DataFrame:
+    """A row for each key of a class: what the bounds need, its place in the order, and whether it is settled."""
+    own = ["d1", "n", "sig", F.col("first.doc").alias("doc"), F.col("first.ln").alias("ln"), "settled"]
+    alone = classes.select(F.posexplode("single").alias("i", "k"), *own)
+    two = classes.select(F.explode("paired").alias("t"), *own).select("t.i", "t.k", "d1", "n", "sig", "doc", "ln", "settled")
+    return alone.unionByName(two)
+
+
+def _neighbours(rows: DataFrame) -> DataFrame:
+    """(late, early, n, far) for each key under which a class meets one of the LAGS holders before it; far: see _apart."""
+    w = Window.partitionBy("k").orderBy("doc", "ln", "d1")
+    rows = rows.select("n", "i", "sig", "d1", *(F.lag(F.struct("d1", "n", "i", "sig"), j).over(w).alias(f"p{j}") for j in range(1, LAGS + 1)))
+    met = [F.when(_possible(F.col("n"), F.col("i"), F.col("sig"), F.col(f"p{j}.n"), F.col(f"p{j}.i"), F.col(f"p{j}.sig")), F.struct(f"p{j}.d1", f"p{j}.n", _apart(F.col("sig"), F.col(f"p{j}.sig")).alias("far"))) for j in range(1, LAGS + 1)]
+    seen = rows.select(F.col("d1").alias("late"), "n", F.explode(F.array_compact(F.array(*met))).alias("m"))
+    return seen.select("late", F.col("m.d1").alias("early"), F.least("n", "m.n").alias("n"), (F.col("m.far") / (F.col("n") + F.col("m.n"))).alias("far"))
+
+
+def _all_earlier(rows: DataFrame) -> DataFrame:
+    """(late, early, n) for each key that a class not yet settled shares with an earlier one.
+
+    Both sides are one exchange: what tells them apart stands in the join's condition, over columns of both.
+    """
+    a, b = rows.alias("a"), rows.alias("b")
+    before = F.struct("b.doc", "b.ln", "b.d1") < F.struct("a.doc", "a.ln", "a.d1")
+    possible = _possible(F.col("a.n"), F.col("a.i"), F.col("a.sig"), F.col("b.n"), F.col("b.i"), F.col("b.sig"))
+    opened = F.when(F.col("a.settled"), F.col("b.settled")).isNull()
+    return a.join(b, (F.col("a.k") == F.col("b.k")) & opened & before & possible).select(F.col("a.d1").alias("late"), F.col("b.d1").alias("early"), F.least("a.n", "b.n").alias("n"), F.lit(0.0).alias("far"))
+
+
+def _enough(holders: DataFrame, meet: Callable[[DataFrame], DataFrame]) -> DataFrame:
+    """(late, early, far): pairs that share as many words of their longer prefixes as similar sets must.
+
+    The keys are dealt to PASSES runs, one after the other, so that only a part of them is on disk at a time.
+    """
+    parts = []
+    for p in range(PASSES):
+        seen = meet(holders.where(F.pmod("k", F.lit(PASSES)) == p)).groupBy("late", "early").agg(F.count("*").alias("c"), F.min("n").alias("n"), F.min("far").alias("far"))
+        parts.append(written(seen, "line-seen")[0])
+    whole = reduce(DataFrame.unionByName, parts).groupBy("late", "early").agg(F.sum("c").alias("c"), F.min("n").alias("n"), F.min("far").alias("far"))
+    return whole.where(F.col("c") >= _shared(F.col("n"))).select("late", "early", "far")
 
 
 def similar_earlier(lines: DataFrame, docs: DataFrame) -> tuple[DataFrame, DataFrame]:
     """The classes with their first line, and those of them (d1, d2) that an earlier class resembles."""
-    first = F.min(F.struct("doc", "th", "ln")).alias("first")
-    classes = lines.groupBy("d1", "d2").agg(first, F.first("n").alias("n"), F.first("keys").alias("keys"))
-    classes, _ = written(classes, "line-classes")
-    rows = classes.select("d1", "n", F.explode("keys").alias("k")).select("k.k", "k.i", "d1", "n")
-    a, b = rows.alias("a"), rows.alias("b")
-    room = F.least(F.col("a.n") - F.col("a.i"), F.col("b.n") - F.col("b.i"))
-    needed = NUMERATOR * (F.col("a.n") + F.col("b.n"))
-    close = (F.col("a.d1") < F.col("b.d1")) & (DENOMINATOR * F.least("a.n", "b.n") >= needed) & (DENOMINATOR * room >= needed)
-    pairs = a.join(b, (F.col("a.k") == F.col("b.k")) & close).select(F.col("a.d1").alias("x"), F.col("b.d1").alias("y")).distinct()
-    pairs, _ = written(pairs, "line-pairs")
-    sides = pairs.select(F.explode(F.array("x", "y")).alias("d1")).distinct()
-    places = classes.select("d1", "d2", "first").join(sides, "d1").select("d1", "d2", F.col("first.doc").alias("doc"), F.col("first.th").alias("th"), F.col("first.ln").alias("ln"))
-    text = docs.select("doc", "th", "text")
-    sets = text.join(places, ["doc", "th"]).select("d1", "d2", "doc", "th", "ln", F.array_distinct(F.array_remove(F.split(F.get(F.split("text", "\n"), F.col("ln")), " "), "")).alias("ws"))
-    side = lambda at: sets.select(F.col("d1").alias(at), F.struct("d2", "doc", "th", "ln").alias(f"{at}p"), F.col("ws").alias(f"{at}w"))
-    both = pairs.join(side("x"), "x").join(side("y"), "y")
-    overlap = F.size(F.array_intersect("xw", "yw"))
-    alike = both.where(DENOMINATOR * overlap >= NUMERATOR * (F.size("xw") + F.size("yw")))
-    at = lambda c: F.struct(F.col(f"{c}.doc"), F.col(f"{c}.th"), F.col(f"{c}.ln"))
-    later = F.when(at("xp") < at("yp"), F.struct(F.col("y").alias("d1"), F.col("yp.d2").alias("d2"))).otherwise(F.struct(F.col("x").alias("d1"), F.col("xp.d2").alias("d2")))
-    return classes, alike.select(later.alias("l")).select("l.d1", "l.d2").distinct()
+    spark = lines.sparkSession
+    first = F.min(F.struct("doc", "ln", "th")).alias("first")
+    fat, path = written(lines.groupBy("d1", "d2").agg(first, *(F.first(c).alias(c) for c in ("n", "sig", "single", "paired"))), "line-classes")
+    classes, _ = written(fat.select("d1", "d2", "first"), "line-classes")
+    near = _enough(_holders(fat.withColumn("settled", F.lit(False))), _neighbours)
+    # a class has LAGS candidates a key at most; those nearest by their parities are tried
+    best = near.groupBy("late").agg(F.slice(F.sort_array(F.collect_list(F.struct("far", "early"))), 1, TRIED).alias("best"))
+    likely, _ = written(best.select("late", F.explode("best.early").alias("early")), "line-likely")
+    sure, _ = written(_verified(likely, classes, docs).distinct(), "line-later")
+    marked = fat.join(sure.withColumn("settled", F.lit(True)), ["d1", "d2"], "left").withColumn("settled", F.coalesce("settled", F.lit(False)))
+    rest, _ = written(_enough(_holders(marked), _all_earlier).select("late", "early"), "line-rest")
+    remove(spark, path)
+    more, _ = written(_verified(rest, classes, docs).distinct(), "line-later")
+    return classes, sure.unionByName(more).distinct()
 
 
 def dedup_lines(docs: DataFrame) -> DataFrame:
     """``docs`` with the later matches taken out of text, n_chars counted anew, and n_lines and n_removed added."""
-    key = {"doc": F.coalesce(F.col("doc_id").cast("long"), F.lit(-(2**63))), "th": F.xxhash64("text")}
-    keyed = docs.select([c for c in docs.columns if c not in ("doc", "th", "gone")]).withColumns(key)
-    lines, _ = written(keyed_lines(keyed.select("doc", "th", "text")), "lines")
-    text = keyed.select("doc", "th", "text")
-    classes, near = similar_earlier(lines, text)
-    verdict = classes.select("d1", "d2", "first").join(near.withColumn("near", F.lit(True)), ["d1", "d2"], "left")
-    judged = lines.select("doc", "th", "ln", "d1", "d2").join(verdict, ["d1", "d2"])
-    gone = judged.where(F.coalesce(F.col("near"), F.lit(False)) | (F.struct("doc", "th", "ln") != F.col("first")))
+    names = [c for c in docs.columns if c not in ("n_lines", "n_removed")]
+    rest = F.struct(F.lit(0).alias("0"), *(F.col(f"`{c}`") for c in names if c != "text")).alias("rest")  # out of the way of our own names
+    keyed = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(-(2**63))).alias("doc"), F.xxhash64("text").alias("th"), "text", rest)
+    lines, fat = written(keyed_lines(keyed.select("doc", "th", "text")), "lines")
+    slim, _ = written(lines.select("doc", "th", "ln", "d1", "d2"), "lines")
+    classes, near = similar_earlier(lines, keyed)
+    remove(docs.sparkSession, fat)
+    verdict = classes.join(near.withColumn("near", F.lit(True)), ["d1", "d2"], "left")
+    judged = slim.join(verdict, ["d1", "d2"])
+    gone = judged.where(F.coalesce(F.col("near"), F.lit(False)) | (F.struct("doc", "ln", "th") != F.col("first")))
     gone = gone.groupBy("doc", "th").agg(F.collect_set("ln").alias("gone"))
     joined = keyed.join(gone, ["doc", "th"], "left")
     listed = F.split("text", "\n")
     kept = F.when(F.col("gone").isNull(), F.col("text")).otherwise(F.array_join(F.filter(listed, lambda _, i: ~F.array_contains("gone", i)), "\n"))
-    n_lines = F.coalesce(F.size(listed), F.lit(0)).cast("long")
-    out = joined.select(*[c for c in docs.columns if c not in ("text", "n_chars", "n_lines", "n_removed", "doc", "th", "gone")], kept.alias("text"), F.when(F.col("text").isNull(), 0).otherwise(n_lines).cast("long").alias("n_lines"), F.coalesce(F.size("gone"), F.lit(0)).cast("long").alias("n_removed"))
-    return out.withColumn("n_chars", F.char_length("text").cast("long"))
+    made = {"text": kept, "n_chars": F.char_length(kept).cast("long")}
+    n_lines = F.when(F.col("text").isNull(), 0).otherwise(F.size(listed)).cast("long")
+    return joined.select(*(made.get(c, F.col(f"rest.`{c}`")).alias(c) for c in names), n_lines.alias("n_lines"), F.coalesce(F.size("gone"), F.lit(0)).cast("long").alias("n_removed"))
 
 
 def op2_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -15,17 +15,18 @@ def bucket(hashed: Column, bits: int) -> Column:
     return hashed.bitwiseAND(F.lit((1 << bits) - 1)).cast("int")
 
 
-def sketch(hashes: DataFrame, bits: int, shape: Column, column: str = "h") -> Column:
+def sketch(hashes: DataFrame, bits: int, shape: Column, column: str = "h") -> tuple[Column, int]:
     """A literal array over all 2 ** bits buckets: ``shape``, a small integer made from the bucket's count ``n``; else 0.
 
+    Also the number of all occurrences.
     ``hashes`` has a row for each token occurrence. What comes to the driver is one string of at most four characters
     a bucket.
     """
     counted = hashes.groupBy(bucket(F.col(column), bits).alias("b")).agg(F.count("*").alias("n"))
-    shaped = counted.select("b", shape.cast("int").alias("n"))
-    pairs = F.sort_array(F.collect_list(F.struct("b", "n")))
-    listed = shaped.agg(pairs.alias("pairs")).select(F.to_json(_dense(F.col("pairs"), 1 << bits)).alias("j"))
-    return F.from_json(F.lit(listed.first()["j"]), "array<tinyint>")
+    pairs = F.sort_array(F.collect_list(F.struct("b", shape.cast("int").alias("n"))))
+    listed = counted.agg(pairs.alias("pairs"), F.sum("n").alias("total"))
+    found = listed.select(F.to_json(_dense(F.col("pairs"), 1 << bits)).alias("j"), "total").first()
+    return F.from_json(F.lit(found["j"]), "array<tinyint>"), found["total"] or 0
 
 
 def _dense(pairs: Column, size: int) -> Column:
