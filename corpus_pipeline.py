@@ -31,7 +31,7 @@ def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataF
     """One document of each component stays: shingles of five words, at most three differing bits."""
     numbered = docs.withColumn("__row", F.monotonically_increasing_id())
     found = simhash.near_duplicates(numbered, size=5, radius=3, keep=("doc_id", "__row"))
-    kept = found.groupBy("component_id").agg(F.min_by("__row", F.struct(F.col("doc_id").isNull(), "doc_id", "__row")).alias("__row"))
+    kept = found.groupBy("component").agg(F.min_by("__row", F.struct(F.col("doc_id").isNull(), "doc_id", "__row")).alias("__row"))
     # the row numbers are those of the same files read again, in the same order
     return numbered.join(kept.select("__row"), "__row", "left_semi").drop("__row")
 

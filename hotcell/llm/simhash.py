@@ -113,14 +113,18 @@ def links(classes: DataFrame, radius: int, tile: int = TILE) -> DataFrame:
 
 
 def near_duplicates(docs: DataFrame, size: int, radius: int, keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
-    """The kept columns, fp and component_id of each row."""
+    """The kept columns, fp, component and component_id of each row.
+
+    ``component`` is the component's own key, its least fingerprint; ``component_id`` is its least id, which is null for
+    each component without ids and may be shared by components that hold the same id.
+    """
     prints, _ = written(fingerprints(docs, size, keep), "fingerprints")
     classes = prints.groupBy("fp").agg(F.min("doc_id").alias("rep"))
     found = components(links(classes.select("fp"), radius))
     grouped = classes.join(found.withColumnRenamed("node", "fp"), "fp", "left").withColumn("component", F.coalesce("component", "fp"))
     least = grouped.groupBy("component").agg(F.min("rep").alias("component_id"))
-    named, _ = written(grouped.join(least, "component").select("fp", "component_id"), "groups")
-    return prints.join(named, "fp").select(*keep, "fp", "component_id")
+    named, _ = written(grouped.join(least, "component").select("fp", "component", "component_id"), "groups")
+    return prints.join(named, "fp").select(*keep, "fp", "component", "component_id")
 
 
 def op5_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:

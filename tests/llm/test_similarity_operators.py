@@ -204,3 +204,14 @@ def test_pipeline_stages(spark, sf):
             assert out.count() == docs.join(bad, "doc_id", "left_anti").count()
         docs = out
     assert docs.count() > 0 and {"doc_id", "n_tokens", "ids_sha256", "decoded_sha256", "ids"} <= set(docs.columns)
+
+
+def test_pipeline_near_copies_of_null_and_repeated_ids(spark):
+    import corpus_pipeline as p
+
+    text = lambda seed: " ".join(random.Random(seed).choices(["w%d" % k for k in range(400)], k=60))
+    # unlike texts without ids all stay, and so do the two unlike texts of one id; exact copies go down to one
+    docs = [(None, text(1)), (None, text(2)), (None, text(3)), (None, text(3)), (7, text(4)), (7, text(5)), (8, text(5)), (None, text(4))]
+    got = p.drop_near_copies(spark, frame(spark, docs).coalesce(1), "").collect()
+    want = [(None, text(1)), (None, text(2)), (None, text(3)), (7, text(4)), (7, text(5))]
+    assert sorted(((r.doc_id, r.text) for r in got), key=repr) == sorted(want, key=repr)
