@@ -128,15 +128,15 @@ def _possible(n: Column, i: Column, sig: Column, m: Column, j: Column, other: Co
 
 def _holders(classes: DataFrame) -> DataFrame:
     """A row for each key of a class: what the bounds need, its place in the order, and whether it is settled."""
-    own = ["d1", "n", "sig", F.col("first.doc").alias("doc"), F.col("first.ln").alias("ln"), "settled"]
+    own = ["d1", "n", "sig", F.col("first.doc").alias("doc"), F.col("first.ln").alias("ln"), F.col("first.th").alias("th"), "settled"]
     alone = classes.select(F.posexplode("single").alias("i", "k"), *own)
-    two = classes.select(F.explode("paired").alias("t"), *own).select("t.i", "t.k", "d1", "n", "sig", "doc", "ln", "settled")
+    two = classes.select(F.explode("paired").alias("t"), *own).select("t.i", "t.k", "d1", "n", "sig", "doc", "ln", "th", "settled")
     return alone.unionByName(two)
 
 
 def _neighbours(rows: DataFrame) -> DataFrame:
     """(late, early, n, far) for each key under which a class meets one of the LAGS holders before it; far: see _apart."""
-    w = Window.partitionBy("k").orderBy("doc", "ln", "d1")
+    w = Window.partitionBy("k").orderBy("doc", "ln", "th")
     rows = rows.select("n", "i", "sig", "d1", *(F.lag(F.struct("d1", "n", "i", "sig"), j).over(w).alias(f"p{j}") for j in range(1, LAGS + 1)))
     met = [F.when(_possible(F.col("n"), F.col("i"), F.col("sig"), F.col(f"p{j}.n"), F.col(f"p{j}.i"), F.col(f"p{j}.sig")), F.struct(f"p{j}.d1", f"p{j}.n", _apart(F.col("sig"), F.col(f"p{j}.sig")).alias("far"))) for j in range(1, LAGS + 1)]
     seen = rows.select(F.col("d1").alias("late"), "n", F.explode(F.array_compact(F.array(*met))).alias("m"))
@@ -149,7 +149,7 @@ def _all_earlier(rows: DataFrame) -> DataFrame:
     Both sides are one exchange: what tells them apart stands in the join's condition, over columns of both.
     """
     a, b = rows.alias("a"), rows.alias("b")
-    before = F.struct("b.doc", "b.ln", "b.d1") < F.struct("a.doc", "a.ln", "a.d1")
+    before = F.struct("b.doc", "b.ln", "b.th") < F.struct("a.doc", "a.ln", "a.th")
     possible = _possible(F.col("a.n"), F.col("a.i"), F.col("a.sig"), F.col("b.n"), F.col("b.i"), F.col("b.sig"))
     opened = F.when(F.col("a.settled"), F.col("b.settled")).isNull()
     return a.join(b, (F.col("a.k") == F.col("b.k")) & opened & before & possible).select(F.col("a.d1").alias("late"), F.col("b.d1").alias("early"), F.least("a.n", "b.n").alias("n"), F.lit(0.0).alias("far"))

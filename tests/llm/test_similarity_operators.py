@@ -79,6 +79,21 @@ def test_op2_odd_tables(spark):
     assert got == [(1, ""), (1, ""), (2, "")]  # the row without an id comes first
 
 
+def test_op2_near_copies_on_null_and_repeated_ids(spark):
+    rng = random.Random(11)
+    docs = []
+    for k in range(60):  # one-line documents whose near copies have the same id (or none) and line number
+        ws = ["v%d" % rng.randrange(3000) for _ in range(rng.choice((10, 14, 20, 40)))]
+        docs += [(None if k % 2 else k, " ".join(ws)), (None if k % 2 else k, " ".join([*ws[:-1], "other%d" % k]))]
+    keyed = frame(spark, docs).selectExpr("doc_id", "text", "xxhash64(text) AS th").collect()
+    rows = sorted((-(2**63) if r.doc_id is None else r.doc_id, r.th, r.text) for r in keyed)
+    sets = [frozenset(t.split(" ")) for _, _, t in rows]
+    gone = {rows[n][2] for n in range(len(rows)) if any(9 * len(sets[n] & t) >= 4 * (len(sets[n]) + len(t)) for t in sets[:n])}
+    assert len(gone) == 60
+    got = line_dedup.dedup_lines(frame(spark, docs)).collect()
+    assert sorted(r.text for r in got) == sorted("" if t in gone else t for _, t in docs)
+
+
 def test_op5_brute_force(spark):
     from xxhash import xxh64_intdigest
 
