@@ -11,7 +11,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from hotcell.llm import bpe, decontaminate, line_dedup, simhash, toxicity
+from hotcell.llm import bpe, decontaminate, line_dedup, near_copies, toxicity
 from hotcell.llm.common import table, written
 
 COLUMNS = ["doc_id", "text", "lang", "source", "n_chars"]
@@ -28,9 +28,9 @@ def drop_repeated_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Da
 
 
 def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each component stays: shingles of five words, at most three differing bits."""
+    """One document of each component stays; linked are those whose sets of five-word shingles are 0.8 similar or more."""
     numbered = docs.withColumn("__row", F.monotonically_increasing_id())
-    found = simhash.near_duplicates(numbered, size=5, radius=3, keep=("doc_id", "__row"))
+    found = numbered.select("doc_id", "__row").join(near_copies.near_copies(numbered, "__row", size=5), "__row")
     kept = found.groupBy("component").agg(F.min_by("__row", F.struct(F.col("doc_id").isNull(), "doc_id", "__row")).alias("__row"))
     # the row numbers are those of the same files read again, in the same order
     return numbered.join(kept.select("__row"), "__row", "left_semi").drop("__row")

@@ -10,7 +10,7 @@ import pytest
 
 pytest.importorskip("hotcell._tokenizer_assets")
 
-from hotcell.llm import components, decontaminate, embeddings, line_dedup, simhash, suffix_dedup  # noqa: E402
+from hotcell.llm import components, decontaminate, embeddings, line_dedup, near_copies, simhash, suffix_dedup  # noqa: E402
 
 SCHEMA = "doc_id long, text string, lang string, source string, n_chars long"
 
@@ -230,3 +230,73 @@ def test_pipeline_near_copies_of_null_and_repeated_ids(spark):
     got = p.drop_near_copies(spark, frame(spark, docs).coalesce(1), "").collect()
     want = [(None, text(1)), (None, text(2)), (None, text(3)), (7, text(4)), (7, text(5))]
     assert sorted(((r.doc_id, r.text) for r in got), key=repr) == sorted(want, key=repr)
+
+
+def shingled(t, size=5):
+    ws = (t or "").lower().split()
+    return frozenset(" ".join(ws[k : k + size]) for k in range(max(1, len(ws) - size + 1))) if ws else frozenset()
+
+
+def test_pipeline_near_copies_equal_brute_force_jaccard(spark):
+    import corpus_pipeline as p
+
+    rng = random.Random(21)
+    word = lambda: "w%d" % rng.randrange(4000)
+    docs = [(i, t) for i, t in prose(9, 30)]
+    for k in range(50):
+        ws = [word() for _ in range(rng.choice((60, 150, 400)))]
+        docs.append((1000 + 3 * k, " ".join(ws)))
+        for n in (1, 2):  # changed words in so many places that the similarity lies on both sides of 0.8
+            near = list(ws)
+            for at in rng.sample(range(len(ws)), max(1, round(len(ws) * rng.choice((0.005, 0.012, 0.018, 0.022, 0.03, 0.06))))):
+                near[at] = word()
+            docs.append((1000 + 3 * k + n, " ".join(near)))
+    sets = [shingled(t) for _, t in docs]
+    alike = lambda a, b: a == b or 5 * len(a & b) >= 4 * len(a | b)
+    pairs = [(i, j) for i in range(len(docs)) for j in range(i) if alike(sets[i], sets[j])]
+    apart = [(simhash.fingerprint((docs[i][1] or "").encode(), 5) ^ simhash.fingerprint((docs[j][1] or "").encode(), 5)).bit_count() for i, j in pairs]
+    assert sum(d > 3 for d in apart) > 20  # those that three bits lost
+    comp = components_of(len(docs), pairs)
+    want = sorted(docs[i][0] for i in range(len(docs)) if comp[i] == i)
+    assert sorted(r.doc_id for r in p.drop_near_copies(spark, frame(spark, docs), "").collect()) == want
+
+
+def test_near_copies_recall_of_the_radius():
+    """Pairs of shingle sets at a similarity of 0.8: nearly all are candidates."""
+    rng = np.random.default_rng(3)
+    met = three = 0
+    for k in range(600):
+        n = (90, 360, 1800)[k % 3]
+        h = rng.integers(0, 1 << 64, n + n // 9, dtype=np.uint64)
+        bits = []
+        for part in (h[:n], h[n // 9 :]):  # 8 of 10 in common
+            mixed = [part]
+            for f in near_copies.MIX:
+                x = (part ^ (part >> np.uint64(29))) * np.uint64(f)
+                x = (x ^ (x >> np.uint64(32))) * np.uint64(near_copies.MIX[0])
+                mixed.append(x ^ (x >> np.uint64(31)))
+            bits.append([near_copies._majority(x) for x in mixed])
+        apart = [(a ^ b).bit_count() for a, b in zip(*bits, strict=True)]
+        met += apart[0] <= near_copies.RADIUS and sum(apart) <= near_copies.FAR
+        three += apart[0] <= 3
+    print("recall", met / 600, "at three bits", three / 600)
+    assert met >= 0.985 * 600
+    assert three <= 0.1 * 600
+
+
+def test_near_copies_tiles(spark):
+    """Small tiles give the components of one tile, with and without the forest."""
+    docs = frame(spark, [(i, t) for i, t in prose(4, 40)])
+    prints = near_copies.sketches(docs, 5, "doc_id").drop("doc_id").distinct().cache()
+    rows = prints.collect()
+    bits = lambda r: [r.fp, *(r[s] for s in near_copies.SKETCH)]
+    far = lambda a, b: [((x ^ y) & (1 << 64) - 1).bit_count() for x, y in zip(bits(a), bits(b), strict=True)]
+    ok = lambda a, b: (d := far(a, b))[0] <= 20 and sum(d) <= 120 and 5 * min(a.n, b.n) >= 4 * max(a.n, b.n)
+    want = {frozenset((a.c, b.c)) for k, a in enumerate(rows) for b in rows[:k] if ok(a, b)}
+    got = [frozenset((r.v, r.m)) for r in near_copies.candidates(prints, 20, 120, False, tile=4).collect()]
+    assert len(got) == len(set(got)) and set(got) == want
+    part = {frozenset((r.v, r.m)) for r in near_copies.candidates(prints, 20, 120, True, tile=4).collect()}
+    assert part <= want
+    at = {r.c: k for k, r in enumerate(rows)}
+    comp = lambda pairs: components_of(len(rows), [tuple(at[c] for c in p) for p in pairs])
+    assert comp(part) == comp(want)
