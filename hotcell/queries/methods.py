@@ -163,11 +163,14 @@ QUERIES["ledger_converged_at"] = lambda s, d: ledger.converged_at(_fixed(s).wher
 SQL["ledger_converged_at"] = "SELECT 'adaptive' AS approach, CAST(5 AS BIGINT) AS seq"
 
 # --- experiments: ledgers of deterministic work (rows only) -------------------------------------------------------------
+#: Queries, their share of the universe and cells an axis of the grid, as in the evaluation.
+_RUN = {"n": 1000, "volume": 1e-6}
+_CELLS = 60
 
 
 def _total(distribution, centres="clustered"):
     def query(s, d):
-        found = experiments.experiment(s, d, distribution, centres, n=100)
+        found = experiments.experiment(s, d, distribution, centres, g=_CELLS, **_RUN)
         return found.where("metric = 'cost'").groupBy("distribution", "m", "approach", "phase").agg(F.sum("value").alias("cost"))
 
     return query
@@ -179,7 +182,7 @@ for _name, _distribution, _centres in (("zipf", "zipf", "clustered"), ("heavy_hi
 
 def _per_query(distribution, centres):
     def query(s, d):
-        found = experiments.experiment(s, d, distribution, centres, ms=(5,), n=100)
+        found = experiments.experiment(s, d, distribution, centres, ms=(5,), g=_CELLS, **_RUN)
         return found.where("metric = 'cost' AND approach IN ('adaptive', 'crawl-Ain1', 'grid-1fE')").select("approach", "seq", "phase", "value")
 
     return query
@@ -187,6 +190,6 @@ def _per_query(distribution, centres):
 
 QUERIES["experiment_per_query_clustered"] = _per_query("self_similar", "clustered")
 QUERIES["experiment_per_query_uniform"] = _per_query("uniform", "uniform")
-QUERIES["experiment_merging_effect"] = lambda s, d: ledger.merge_gain(*(x[:2] if (x := experiments.merging_effect(s, d)) else ()), metric="cost")
+QUERIES["experiment_merging_effect"] = lambda s, d: ledger.merge_gain(*(x[:2] if (x := experiments.merging_effect(s, d, **_RUN)) else ()), metric="cost")
 QUERIES["fig3_histogram"] = lambda s, d: EVENT.load(s, d).groupBy(F.floor(F.col("c1") / 100.0).cast("int").alias("x"), F.floor(F.col("c2") / 60.0).cast("int").alias("y")).agg(F.count("*").alias("n"))
 SQL["fig3_histogram"] = f"SELECT CAST(floor(c1 / 100e0) AS INTEGER) AS x, CAST(floor(c2 / 60e0) AS INTEGER) AS y, count(*) AS n FROM ({EVENT.duckdb()}) GROUP BY ALL"

@@ -46,3 +46,24 @@ def test_experiments_show_the_reported_directions(spark, sf):
     assert total["grid-1fE", 9, "query"] > total["grid-1fE", 1, "query"]  # one index a dataset grows with m
     first = ledger.where("approach = 'adaptive' AND m = 5").groupBy("seq").agg(F.sum("value").alias("v")).orderBy(F.desc("v")).first()
     assert first["seq"] <= 5  # the first queries are the dearest
+
+
+def test_experiments_are_registered_over_the_whole_workload(monkeypatch):
+    from hotcell.plans import experiments
+
+    class Called(Exception):
+        pass
+
+    def caught(*args, **given):
+        raise Called(given)
+
+    monkeypatch.setattr(experiments, "experiment", caught)
+    monkeypatch.setattr(experiments, "merging_effect", caught)
+    names = [n for n in QUERIES if n.startswith("experiment_")]
+    assert len(names) == 7
+    for name in names:
+        with pytest.raises(Called) as said:
+            QUERIES[name](None, "")
+        given = said.value.args[0]
+        assert (given["n"], given["volume"]) == (1000, 1e-6)
+        assert name == "experiment_merging_effect" or given["g"] == 60
