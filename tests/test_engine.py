@@ -176,3 +176,9 @@ def test_arrivals_reach_leaves_and_leave_merge_files(spark, line):
     same(scan_range(line, CENTRAL, [0, 1, 2, 5]), own.range_query(CENTRAL, [0, 1, 2, 5]).answers)
     sizes = {r[0]: r[1] for r in line.groupBy("ds").count().collect()}
     assert all(sum(r.n for r in own.leaves[d].values()) == sizes[d] for d in (0, 1, 2, 5))
+
+
+@pytest.mark.parametrize("policy", ["to_coarsest", "mixed", "other"])
+def test_unknown_merge_policies_are_refused(policy):
+    with pytest.raises(ValueError):
+        Params(merge_policy=policy)
