@@ -7,8 +7,10 @@ share a word of their prefixes, at places that still allow the overlap, with len
 real words of their lines decide. Short lines of frequent words take two of them as the key, so that no frequent word
 alone forms a group of short lines.
 
-A class needs one earlier match only. So each first meets the few that come just before it among the holders of each of
-its keys, which settles nearly all of a group of near copies in linear work; only the others go through the whole join.
+Keys of few holders are joined with themselves: a row each, with nothing but what the bounds need. A key of more than
+MOST holders may stand for a group of near copies, whose pairs grow with its square. There a class first meets the few
+that come just before it among the holders, which settles nearly all of such a group in linear work; only the others
+meet all earlier holders.
 
 Rows with equal id and text are one document and get the same result; null texts stay null, null ids come first. Empty
 tables give empty results; the columns of ``docs`` other than text (and n_chars, which is counted anew) are untouched.
@@ -17,13 +19,11 @@ tables give empty results; the columns of ``docs`` other than text (and n_chars,
 from __future__ import annotations
 
 import math
-from collections.abc import Callable
-from functools import reduce
 
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import remove, table, written
+from .common import table, written
 from .rarity import bucket, sketch
 
 #: Jaccard >= 4/5 means that 9 * overlap >= 4 * (both sizes).
@@ -41,25 +41,22 @@ LEAST = 4
 #: Sets of up to SHORT words use pairs of frequent words, sets above LONG single words, those between both; no set of up
 #: to SHORT resembles one above LONG.
 SHORT, LONG = 12, 15
-#: Earlier holders of a key that a class meets before the whole join.
+#: Holders of a key up to which all of them meet at once; holders of a busier one that are put in order together.
+MOST, TOGETHER = 1024, 1 << 16
+#: Earlier holders of a busy key that a class meets before all of them.
 LAGS = 16
-#: Of those, the ones that are compared by their words.
-TRIED = 16
-#: Runs over the keys, each with its share of them.
-PASSES = 2
 
 
 def _codes(line: Column, ranks: Column) -> Column:
     """Sorted codes of a line's distinct words, the rarest first: the rarity rank above the word's hash."""
-    rank = lambda w: F.shiftleft(F.get(ranks, bucket(F.xxhash64(w), SKETCH_BITS)).cast("long"), HASH_BITS)
-    code = lambda w: rank(w).bitwiseOR(F.shiftrightunsigned(F.xxhash64(w), 64 - HASH_BITS))
-    return F.sort_array(F.array_remove(F.array_distinct(F.transform(F.split(line, " "), code)), code(F.lit(""))))
+    rank = lambda h: F.shiftleft(F.coalesce(F.get(ranks, bucket(h, SKETCH_BITS)), F.lit(0)).cast("long"), HASH_BITS)
+    words = F.array_distinct(F.transform(F.split(line, " "), lambda w: F.xxhash64(w)))
+    return F.sort_array(F.transform(F.array_remove(words, F.xxhash64(F.lit(""))), lambda h: rank(h).bitwiseOR(F.shiftrightunsigned(h, 64 - HASH_BITS))))
 
 
-def _parity(codes: Column, half: int) -> Column:
-    """64 of 128 parities of the codes by their low bits; two sets differ in as many elements at least as all 128 do."""
-    bit = lambda c: F.when(c.bitwiseAND(64) == 64 * half, F.call_function("shiftleft", F.lit(1).cast("long"), c.bitwiseAND(63).cast("int"))).otherwise(0)
-    return F.aggregate(codes, F.lit(0).cast("long"), lambda a, c: a.bitwiseXOR(bit(c)))
+def _parity(codes: Column) -> Column:
+    """64 parities of the codes by their low bits; two sets differ in as many elements at least as these do."""
+    return F.aggregate(codes, F.lit(0).cast("long"), lambda a, c: a.bitwiseXOR(F.call_function("shiftleft", F.lit(1).cast("long"), c.bitwiseAND(63).cast("int"))))
 
 
 def _prefix(n: Column) -> Column:
@@ -76,17 +73,19 @@ def keyed_lines(docs: DataFrame) -> DataFrame:
     """A row for each line with words: document key, line number, set digests, size and parities, and the join keys.
 
     ``single`` holds a key for each word of the prefix, longer by the words that must be shared less one; ``paired`` the
-    (key, place) of pairs of frequent words, the first of them in the prefix.
+    (key, place) of pairs of frequent words, the first of them in the prefix. The first ``calm`` words occur MOST times
+    at most, so that no more classes hold them.
     """
     words = docs.select(F.explode(F.split(F.replace("text", F.lit("\n"), F.lit(" ")), " ")).alias("w"))
     hashes = words.select(F.xxhash64("w").alias("h"))
     rank = lambda n: F.least(F.floor(F.log2(n + 1.0) * RANK_STEPS), F.lit(127))
+    restless = F.lit((int(math.log2(MOST + 1) * RANK_STEPS) + 1) << HASH_BITS)
     ranks, total = sketch(hashes, SKETCH_BITS, rank(F.col("n")))
     frequent = F.lit(min(127, int(math.log2(FREQUENT * total / (1 << SKETCH_BITS) + 1) * RANK_STEPS)) << HASH_BITS)
     lines = docs.select("doc", "th", F.posexplode(F.split("text", "\n")).alias("ln", "line")).where(F.trim("line") != "")
     coded = lines.select("doc", "th", "ln", _codes(F.col("line"), ranks).alias("codes"))
     n = F.size("codes")
-    cut = coded.select("doc", "th", "ln", F.xxhash64("codes").alias("d1"), F.hash("codes").alias("d2"), n.alias("n"), F.struct(_parity(F.col("codes"), 0).alias("a"), _parity(F.col("codes"), 1).alias("b")).alias("sig"), F.slice("codes", 1, _prefix(n) + F.greatest(_shared(n) - 1, F.lit(1))).alias("head"))
+    cut = coded.select("doc", "th", "ln", F.xxhash64("codes").alias("d1"), F.hash("codes").alias("d2"), n.alias("n"), _parity(F.col("codes")).alias("sig"), F.slice("codes", 1, _prefix(n) + F.greatest(_shared(n) - 1, F.lit(1))).alias("head"))
     cut = cut.withColumn("r", F.when(F.col("n") <= LONG, F.size(F.filter("head", lambda c: c < frequent))))
     taken = F.when(F.col("n") <= SHORT, F.least("r", _prefix(F.col("n")))).otherwise(_prefix(F.col("n")) + _shared(F.col("n")) - 1)
     single = F.transform(F.slice("head", 1, taken), lambda c: F.hash(c))
@@ -95,26 +94,8 @@ def keyed_lines(docs: DataFrame) -> DataFrame:
     paired = F.flatten(F.transform(places, lambda x: F.transform(F.filter(places, lambda y: (y > x) & (x < _prefix(F.col("n")))), lambda y: pair(x, y))))
     some = (F.col("n") <= LONG) & (F.col("r") < _prefix(F.col("n")))
     wide = F.col("n") >= LEAST
-    return cut.select("doc", "th", "ln", "d1", "d2", "n", "sig", F.when(wide, single).alias("single"), F.when(wide & some, paired).alias("paired"))
-
-
-def _verified(pairs: DataFrame, classes: DataFrame, docs: DataFrame) -> DataFrame:
-    """(d1, d2) of the late side of the pairs whose first lines, fetched from their documents, are similar by their words."""
-    at = lambda c: classes.select(F.col("d1").alias(c), F.struct("d1", "d2", "first").alias(f"{c}p"))
-    pairs = pairs.join(at("late"), "late").join(at("early"), "early").where("earlyp.first < latep.first")
-    line = lambda c: F.get(F.split("text", "\n"), F.col(f"{c}p.first.ln"))
-    key = lambda c: {"doc": F.col(f"{c}p.first.doc"), "th": F.col(f"{c}p.first.th")}
-    text = docs.select("doc", "th", "text")
-    one = pairs.withColumns(key("late")).join(text, ["doc", "th"]).select("latep", "earlyp", line("late").alias("a"))
-    two = one.withColumns(key("early")).join(text, ["doc", "th"]).select("latep", "a", line("early").alias("b"))
-    words = lambda c: F.array_distinct(F.array_remove(F.split(c, " "), ""))
-    sets = two.select("latep.d1", "latep.d2", words("a").alias("a"), words("b").alias("b"))
-    return sets.where(DENOMINATOR * F.size(F.array_intersect("a", "b")) >= NUMERATOR * (F.size("a") + F.size("b"))).select("d1", "d2")
-
-
-def _apart(sig: Column, other: Column) -> Column:
-    """Parities in which two classes differ: words in which they differ at least."""
-    return F.bit_count(sig["a"].bitwiseXOR(other["a"])) + F.bit_count(sig["b"].bitwiseXOR(other["b"]))
+    calm = F.size(F.filter("head", lambda c: c < restless)).alias("calm")
+    return cut.select("doc", "th", "ln", "d1", "d2", "n", "sig", calm, F.when(wide, single).alias("single"), F.when(wide & some, paired).alias("paired"))
 
 
 def _possible(n: Column, i: Column, sig: Column, m: Column, j: Column, other: Column) -> Column:
@@ -123,28 +104,47 @@ def _possible(n: Column, i: Column, sig: Column, m: Column, j: Column, other: Co
     # the word at hand is one of the first that must be shared, of which that many less one may lie before it
     room = F.least(n - i, m - j) + _shared(F.least(n, m)) - 1
     length = DENOMINATOR * F.least(n, m) >= NUMERATOR * both
-    return length & (DENOMINATOR * room >= NUMERATOR * both) & (DENOMINATOR * _apart(sig, other) <= both)
+    return (DENOMINATOR * F.bit_count(sig.bitwiseXOR(other)) <= both) & length & (DENOMINATOR * room >= NUMERATOR * both)
 
 
-def _holders(classes: DataFrame) -> DataFrame:
-    """A row for each key of a class: what the bounds need, its place in the order, and whether it is settled."""
-    own = ["d1", "n", "sig", F.col("first.doc").alias("doc"), F.col("first.ln").alias("ln"), F.col("first.th").alias("th"), "settled"]
+def _keys(classes: DataFrame, *more: str | Column) -> DataFrame:
+    """A row for each key of a class: k, the place i, the class c, and what the bounds need."""
+    own = [F.col("d1").alias("c"), "n", "sig", *more]
     alone = classes.select(F.posexplode("single").alias("i", "k"), *own)
-    two = classes.select(F.explode("paired").alias("t"), *own).select("t.i", "t.k", "d1", "n", "sig", "doc", "ln", "th", "settled")
-    return alone.unionByName(two)
+    two = classes.select(F.explode("paired").alias("t"), *own)
+    return alone.select("k", "i", *alone.columns[2:]).unionByName(two.select("t.k", "t.i", *two.columns[1:]))
+
+
+def _busy(classes: DataFrame) -> DataFrame | None:
+    """(k, holders) of the keys with more than MOST holders; None if there are none."""
+    restless = _keys(classes.where("calm < size(single) or size(paired) > 0"), "calm").where("i >= calm").groupBy("k")
+    busy, _ = written(restless.agg(F.count("*").alias("holders")).where(F.col("holders") > MOST), "line-busy")
+    return None if busy.isEmpty() else busy
+
+
+def _counted(met: DataFrame) -> DataFrame:
+    """(x, y, c, n): pairs of classes, x below y, with the number of keys under which they meet."""
+    return met.groupBy(F.least("late", "early").alias("x"), F.greatest("late", "early").alias("y")).agg(F.count("*").alias("c"), F.min("n").alias("n"))
+
+
+def _all_pairs(keys: DataFrame) -> DataFrame:
+    """Every pair of holders of a key that the bounds allow."""
+    a, b = keys.alias("a"), keys.alias("b")
+    possible = _possible(F.col("a.n"), F.col("a.i"), F.col("a.sig"), F.col("b.n"), F.col("b.i"), F.col("b.sig"))
+    return a.join(b, (F.col("a.k") == F.col("b.k")) & (F.col("a.c") < F.col("b.c")) & possible).select(F.col("a.c").alias("late"), F.col("b.c").alias("early"), F.least("a.n", "b.n").alias("n"))
 
 
 def _neighbours(rows: DataFrame) -> DataFrame:
-    """(late, early, n, far) for each key under which a class meets one of the LAGS holders before it; far: see _apart."""
-    w = Window.partitionBy("k").orderBy("doc", "ln", "th")
-    rows = rows.select("n", "i", "sig", "d1", *(F.lag(F.struct("d1", "n", "i", "sig"), j).over(w).alias(f"p{j}") for j in range(1, LAGS + 1)))
-    met = [F.when(_possible(F.col("n"), F.col("i"), F.col("sig"), F.col(f"p{j}.n"), F.col(f"p{j}.i"), F.col(f"p{j}.sig")), F.struct(f"p{j}.d1", f"p{j}.n", _apart(F.col("sig"), F.col(f"p{j}.sig")).alias("far"))) for j in range(1, LAGS + 1)]
-    seen = rows.select(F.col("d1").alias("late"), "n", F.explode(F.array_compact(F.array(*met))).alias("m"))
-    return seen.select("late", F.col("m.d1").alias("early"), F.least("n", "m.n").alias("n"), (F.col("m.far") / (F.col("n") + F.col("m.n"))).alias("far"))
+    """A class and each of the LAGS holders before it under a key, of those put in order together, if the bounds allow."""
+    w = Window.partitionBy("k", F.pmod("c", F.ceil(F.col("holders") / F.lit(TOGETHER)))).orderBy("doc", "ln", "th")
+    rows = rows.select("n", "i", "sig", "c", *(F.lag(F.struct("c", "n", "i", "sig"), j).over(w).alias(f"p{j}") for j in range(1, LAGS + 1)))
+    met = [F.when(_possible(F.col("n"), F.col("i"), F.col("sig"), F.col(f"p{j}.n"), F.col(f"p{j}.i"), F.col(f"p{j}.sig")), F.struct(f"p{j}.c", f"p{j}.n")) for j in range(1, LAGS + 1)]
+    seen = rows.select(F.col("c").alias("late"), "n", F.explode(F.array_compact(F.array(*met))).alias("m"))
+    return seen.select("late", F.col("m.c").alias("early"), F.least("n", "m.n").alias("n"))
 
 
 def _all_earlier(rows: DataFrame) -> DataFrame:
-    """(late, early, n) for each key that a class not yet settled shares with an earlier one.
+    """A class that is not settled and each earlier holder of a key, if the bounds allow.
 
     Both sides are one exchange: what tells them apart stands in the join's condition, over columns of both.
     """
@@ -152,37 +152,45 @@ def _all_earlier(rows: DataFrame) -> DataFrame:
     before = F.struct("b.doc", "b.ln", "b.th") < F.struct("a.doc", "a.ln", "a.th")
     possible = _possible(F.col("a.n"), F.col("a.i"), F.col("a.sig"), F.col("b.n"), F.col("b.i"), F.col("b.sig"))
     opened = F.when(F.col("a.settled"), F.col("b.settled")).isNull()
-    return a.join(b, (F.col("a.k") == F.col("b.k")) & opened & before & possible).select(F.col("a.d1").alias("late"), F.col("b.d1").alias("early"), F.least("a.n", "b.n").alias("n"), F.lit(0.0).alias("far"))
+    return a.join(b, (F.col("a.k") == F.col("b.k")) & opened & before & possible).select(F.col("a.c").alias("late"), F.col("b.c").alias("early"), F.least("a.n", "b.n").alias("n"))
 
 
-def _enough(holders: DataFrame, meet: Callable[[DataFrame], DataFrame]) -> DataFrame:
-    """(late, early, far): pairs that share as many words of their longer prefixes as similar sets must.
+def _enough(counted: DataFrame) -> DataFrame:
+    """(x, y) of the pairs that share as many words of their longer prefixes as similar sets must."""
+    return counted.groupBy("x", "y").agg(F.sum("c").alias("c"), F.min("n").alias("n")).where(F.col("c") >= _shared(F.col("n"))).select("x", "y")
 
-    The keys are dealt to PASSES runs, one after the other, so that only a part of them is on disk at a time.
-    """
-    parts = []
-    for p in range(PASSES):
-        seen = meet(holders.where(F.pmod("k", F.lit(PASSES)) == p)).groupBy("late", "early").agg(F.count("*").alias("c"), F.min("n").alias("n"), F.min("far").alias("far"))
-        parts.append(written(seen, "line-seen")[0])
-    whole = reduce(DataFrame.unionByName, parts).groupBy("late", "early").agg(F.sum("c").alias("c"), F.min("n").alias("n"), F.min("far").alias("far"))
-    return whole.where(F.col("c") >= _shared(F.col("n"))).select("late", "early", "far")
+
+def _verified(pairs: DataFrame, classes: DataFrame, docs: DataFrame) -> DataFrame:
+    """(d1, d2) of the later class of each pair whose first lines, fetched from their documents, are similar by their words."""
+    pairs, _ = written(pairs, "line-pairs")
+    wanted = pairs.select(F.col("x").alias("d1")).unionByName(pairs.select(F.col("y").alias("d1"))).distinct()
+    lines = classes.join(wanted, "d1").groupBy(F.col("first.doc").alias("doc"), F.col("first.th").alias("th")).agg(F.collect_list(F.struct("d1", "d2", "first")).alias("wanted"))
+    split = docs.select("doc", "th", F.split("text", "\n").alias("lines")).join(lines.hint("shuffle_hash"), ["doc", "th"])
+    each = split.select("lines", F.explode("wanted").alias("c")).select("c.*", F.get("lines", "c.first.ln").alias("line"))
+    sets, _ = written(each.dropDuplicates(["d1", "d2"]).select("d1", "d2", "first", F.array_distinct(F.array_remove(F.split("line", " "), "")).alias("w")), "line-words")
+    side = lambda end: sets.select(F.col("d1").alias(end), F.struct("first", "d1", "d2").alias(f"{end}p"), F.col("w").alias(f"{end}w"))
+    both = pairs.join(side("x"), "x").join(side("y"), "y")
+    alike = DENOMINATOR * F.size(F.array_intersect("xw", "yw")) >= NUMERATOR * (F.size("xw") + F.size("yw"))
+    return both.where(alike).select(F.greatest("xp", "yp").alias("late")).select("late.d1", "late.d2").distinct()
 
 
 def similar_earlier(lines: DataFrame, docs: DataFrame) -> tuple[DataFrame, DataFrame]:
     """The classes with their first line, and those of them (d1, d2) that an earlier class resembles."""
-    spark = lines.sparkSession
     first = F.min(F.struct("doc", "ln", "th")).alias("first")
-    fat, path = written(lines.groupBy("d1", "d2").agg(first, *(F.first(c).alias(c) for c in ("n", "sig", "single", "paired"))), "line-classes")
-    classes, _ = written(fat.select("d1", "d2", "first"), "line-classes")
-    near = _enough(_holders(fat.withColumn("settled", F.lit(False))), _neighbours)
-    # a class has LAGS candidates a key at most; those nearest by their parities are tried
-    best = near.groupBy("late").agg(F.slice(F.sort_array(F.collect_list(F.struct("far", "early"))), 1, TRIED).alias("best"))
-    likely, _ = written(best.select("late", F.explode("best.early").alias("early")), "line-likely")
-    sure, _ = written(_verified(likely, classes, docs).distinct(), "line-later")
+    fat, _ = written(lines.groupBy("d1", "d2").agg(first, F.count("*").alias("copies"), *(F.first(c).alias(c) for c in ("n", "sig", "calm", "single", "paired"))), "line-classes")
+    classes, keys = fat.select("d1", "d2", "first", "copies"), _keys(fat)
+    busy = _busy(fat)
+    if busy is None:
+        return classes, written(_verified(_enough(_counted(_all_pairs(keys))), classes, docs), "line-later")[0]
+    met, _ = written(_counted(_all_pairs(keys.join(busy, "k", "left_anti"))), "line-met")
+    order = [F.col(f"first.{c}").alias(c) for c in ("doc", "ln", "th")]
+    near = _counted(_neighbours(_keys(fat, *order).join(busy, "k")))
+    tried, _ = written(_enough(met.unionByName(near)), "line-tried")
+    sure, _ = written(_verified(tried, classes, docs), "line-later")
     marked = fat.join(sure.withColumn("settled", F.lit(True)), ["d1", "d2"], "left").withColumn("settled", F.coalesce("settled", F.lit(False)))
-    rest, _ = written(_enough(_holders(marked), _all_earlier).select("late", "early"), "line-rest")
-    remove(spark, path)
-    more, _ = written(_verified(rest, classes, docs).distinct(), "line-later")
+    far = _counted(_all_earlier(_keys(marked, *order, "settled").join(busy, "k", "left_semi")))
+    rest = _enough(met.unionByName(far)).join(tried, ["x", "y"], "left_anti")
+    more, _ = written(_verified(rest, classes, docs), "line-later")
     return classes, sure.unionByName(more).distinct()
 
 
@@ -191,17 +199,18 @@ def dedup_lines(docs: DataFrame) -> DataFrame:
     names = [c for c in docs.columns if c not in ("n_lines", "n_removed")]
     rest = F.struct(F.lit(0).alias("0"), *(F.col(f"`{c}`") for c in names if c != "text")).alias("rest")  # out of the way of our own names
     keyed = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(-(2**63))).alias("doc"), F.xxhash64("text").alias("th"), "text", rest)
-    lines, fat = written(keyed_lines(keyed.select("doc", "th", "text")), "lines")
-    slim, _ = written(lines.select("doc", "th", "ln", "d1", "d2"), "lines")
+    lines, _ = written(keyed_lines(keyed.select("doc", "th", "text")), "lines")
     classes, near = similar_earlier(lines, keyed)
-    remove(docs.sparkSession, fat)
-    verdict = classes.join(near.withColumn("near", F.lit(True)), ["d1", "d2"], "left")
-    judged = slim.join(verdict, ["d1", "d2"])
-    gone = judged.where(F.coalesce(F.col("near"), F.lit(False)) | (F.struct("doc", "ln", "th") != F.col("first")))
+    slim = lines.select("doc", "th", "ln", "d1", "d2")
+    verdict = classes.join(near.withColumn("near", F.lit(True)), ["d1", "d2"], "left").withColumn("near", F.coalesce("near", F.lit(False)))
+    judged = slim.join(verdict.where("near or copies > 1"), ["d1", "d2"])
+    gone = judged.where(F.col("near") | (F.struct("doc", "ln", "th") != F.col("first")))
     gone = gone.groupBy("doc", "th").agg(F.collect_set("ln").alias("gone"))
-    joined = keyed.join(gone, ["doc", "th"], "left")
+    joined = keyed.join(gone.hint("shuffle_hash"), ["doc", "th"], "left")
     listed = F.split("text", "\n")
-    kept = F.when(F.col("gone").isNull(), F.col("text")).otherwise(F.array_join(F.filter(listed, lambda _, i: ~F.array_contains("gone", i)), "\n"))
+    # the text is split once, into the only element that the outer function sees
+    stay = lambda found: F.transform(F.array_except(F.sequence(F.lit(0), F.size(found) - 1), "gone"), lambda i: F.get(found, i))
+    kept = F.when(F.col("gone").isNull(), F.col("text")).otherwise(F.get(F.transform(F.array(listed), lambda found: F.array_join(stay(found), "\n")), F.lit(0)))
     made = {"text": kept, "n_chars": F.char_length(kept).cast("long")}
     n_lines = F.when(F.col("text").isNull(), 0).otherwise(F.size(listed)).cast("long")
     return joined.select(*(made.get(c, F.col(f"rest.`{c}`")).alias(c) for c in names), n_lines.alias("n_lines"), F.coalesce(F.size("gone"), F.lit(0)).cast("long").alias("n_removed"))
