@@ -19,6 +19,7 @@ tables give empty results; the columns of ``docs`` other than text (and n_chars,
 from __future__ import annotations
 
 import math
+from functools import reduce
 
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
@@ -43,6 +44,8 @@ LEAST = 4
 SHORT, LONG = 12, 15
 #: Holders of a key up to which all of them meet at once; holders of a busier one that are put in order together.
 MOST, TOGETHER = 1024, 1 << 16
+#: What lines are ordered by: document, line number, digest of the text.
+ORDER = ("doc", "ln", "th")
 #: Earlier holders of a busy key that a class meets before all of them.
 LAGS = 16
 
@@ -108,8 +111,8 @@ def _possible(n: Column, i: Column, sig: Column, m: Column, j: Column, other: Co
 
 
 def _keys(classes: DataFrame, *more: str | Column) -> DataFrame:
-    """A row for each key of a class: k, the place i, the class c, and what the bounds need."""
-    own = [F.col("d1").alias("c"), "n", "sig", *more]
+    """A row for each key of a class: k, the place i, the class c, its first line, and what the bounds need."""
+    own = [F.col("d1").alias("c"), "n", "sig", *(F.col(f"first.{o}").alias(o) for o in ORDER), *more]
     alone = classes.select(F.posexplode("single").alias("i", "k"), *own)
     two = classes.select(F.explode("paired").alias("t"), *own)
     return alone.select("k", "i", *alone.columns[2:]).unionByName(two.select("t.k", "t.i", *two.columns[1:]))
@@ -122,76 +125,87 @@ def _busy(classes: DataFrame) -> DataFrame | None:
     return None if busy.isEmpty() else busy
 
 
-def _counted(met: DataFrame) -> DataFrame:
-    """(x, y, c, n): pairs of classes, x below y, with the number of keys under which they meet."""
-    return met.groupBy(F.least("late", "early").alias("x"), F.greatest("late", "early").alias("y")).agg(F.count("*").alias("c"), F.min("n").alias("n"))
+def _pair(sig: Column, n: Column, other: Column, m: Column) -> list[Column]:
+    """What a pair of classes is judged by: the lesser size, and how far apart the parities are."""
+    return [F.least(n, m).alias("n"), (F.bit_count(sig.bitwiseXOR(other)) / (n + m)).alias("far")]
 
 
-def _all_pairs(keys: DataFrame) -> DataFrame:
-    """Every pair of holders of a key that the bounds allow."""
-    a, b = keys.alias("a"), keys.alias("b")
-    possible = _possible(F.col("a.n"), F.col("a.i"), F.col("a.sig"), F.col("b.n"), F.col("b.i"), F.col("b.sig"))
-    return a.join(b, (F.col("a.k") == F.col("b.k")) & (F.col("a.c") < F.col("b.c")) & possible).select(F.col("a.c").alias("late"), F.col("b.c").alias("early"), F.least("a.n", "b.n").alias("n"))
+def _met(rows: DataFrame, *open: Column) -> DataFrame:
+    """(late, early, n, far) of every two holders of a key that the bounds allow.
+
+    Both sides are one exchange: what tells them apart stands in the join's condition, over columns of both.
+    """
+    a, b = rows.alias("a"), rows.alias("b")
+    side = lambda x: {c: F.col(f"{x}.{c}") for c in ("c", "n", "i", "sig", *ORDER)}
+    x, y = side("a"), side("b")
+    before = F.struct(*(y[o] for o in ORDER)) < F.struct(*(x[o] for o in ORDER))
+    possible = _possible(x["n"], x["i"], x["sig"], y["n"], y["i"], y["sig"])
+    joined = a.join(b, reduce(Column.__and__, (F.col("a.k") == F.col("b.k"), possible, before, *open)))
+    return joined.select(x["c"].alias("late"), y["c"].alias("early"), *_pair(x["sig"], x["n"], y["sig"], y["n"]))
 
 
 def _neighbours(rows: DataFrame) -> DataFrame:
     """A class and each of the LAGS holders before it under a key, of those put in order together, if the bounds allow."""
-    w = Window.partitionBy("k", F.pmod("c", F.ceil(F.col("holders") / F.lit(TOGETHER)))).orderBy("doc", "ln", "th")
+    w = Window.partitionBy("k", F.pmod("c", F.ceil(F.col("holders") / F.lit(TOGETHER)))).orderBy(*ORDER)
     rows = rows.select("n", "i", "sig", "c", *(F.lag(F.struct("c", "n", "i", "sig"), j).over(w).alias(f"p{j}") for j in range(1, LAGS + 1)))
-    met = [F.when(_possible(F.col("n"), F.col("i"), F.col("sig"), F.col(f"p{j}.n"), F.col(f"p{j}.i"), F.col(f"p{j}.sig")), F.struct(f"p{j}.c", f"p{j}.n")) for j in range(1, LAGS + 1)]
-    seen = rows.select(F.col("c").alias("late"), "n", F.explode(F.array_compact(F.array(*met))).alias("m"))
-    return seen.select("late", F.col("m.c").alias("early"), F.least("n", "m.n").alias("n"))
-
+    before = lambda j: [F.col(f"p{j}.{c}") for c in ("n", "i", "sig")]
+    met = [F.when(_possible(F.col("n"), F.col("i"), F.col("sig"), *before(j)), F.struct(F.col(f"p{j}.c").alias("early"), *_pair(F.col("sig"), F.col("n"), F.col(f"p{j}.sig"), F.col(f"p{j}.n")))) for j in range(1, LAGS + 1)]
+    return rows.select(F.col("c").alias("late"), F.explode(F.array_compact(F.array(*met))).alias("m")).select("late", "m.*")
 
-def _all_earlier(rows: DataFrame) -> DataFrame:
-    """A class that is not settled and each earlier holder of a key, if the bounds allow.
 
-    Both sides are one exchange: what tells them apart stands in the join's condition, over columns of both.
-    """
-    a, b = rows.alias("a"), rows.alias("b")
-    before = F.struct("b.doc", "b.ln", "b.th") < F.struct("a.doc", "a.ln", "a.th")
-    possible = _possible(F.col("a.n"), F.col("a.i"), F.col("a.sig"), F.col("b.n"), F.col("b.i"), F.col("b.sig"))
-    opened = F.when(F.col("a.settled"), F.col("b.settled")).isNull()
-    return a.join(b, (F.col("a.k") == F.col("b.k")) & opened & before & possible).select(F.col("a.c").alias("late"), F.col("b.c").alias("early"), F.least("a.n", "b.n").alias("n"))
+def _counted(met: DataFrame) -> DataFrame:
+    """(late, early, c, n, far): pairs of classes with the number of keys under which they meet."""
+    return met.groupBy("late", "early").agg(F.count("*").alias("c"), F.min("n").alias("n"), F.min("far").alias("far"))
 
 
 def _enough(counted: DataFrame) -> DataFrame:
-    """(x, y) of the pairs that share as many words of their longer prefixes as similar sets must."""
-    return counted.groupBy("x", "y").agg(F.sum("c").alias("c"), F.min("n").alias("n")).where(F.col("c") >= _shared(F.col("n"))).select("x", "y")
+    """(late, early, far) of the pairs that share as many words of their longer prefixes as similar sets must."""
+    whole = counted.groupBy("late", "early").agg(F.sum("c").alias("c"), F.min("n").alias("n"), F.min("far").alias("far"))
+    return whole.where(F.col("c") >= _shared(F.col("n"))).select("late", "early", "far")
 
 
 def _verified(pairs: DataFrame, classes: DataFrame, docs: DataFrame) -> DataFrame:
-    """(d1, d2) of the later class of each pair whose first lines, fetched from their documents, are similar by their words."""
+    """late: the classes that resemble an earlier one of the pairs by the words of their first lines.
+
+    The words are fetched from their documents. Every class meets the nearest of its pairs first, by the parities, so
+    that a group of near copies is settled by as many comparisons as it has classes; the others meet all of theirs.
+    """
     pairs, _ = written(pairs, "line-pairs")
-    wanted = pairs.select(F.col("x").alias("d1")).unionByName(pairs.select(F.col("y").alias("d1"))).distinct()
-    lines = classes.join(wanted, "d1").groupBy(F.col("first.doc").alias("doc"), F.col("first.th").alias("th")).agg(F.collect_list(F.struct("d1", "d2", "first")).alias("wanted"))
+    wanted = pairs.select(F.col("late").alias("d1")).unionByName(pairs.select(F.col("early").alias("d1"))).distinct()
+    lines = classes.join(wanted, "d1").groupBy(F.col("first.doc").alias("doc"), F.col("first.th").alias("th")).agg(F.collect_list(F.struct("d1", "first.ln")).alias("wanted"))
     split = docs.select("doc", "th", F.split("text", "\n").alias("lines")).join(lines.hint("shuffle_hash"), ["doc", "th"])
-    each = split.select("lines", F.explode("wanted").alias("c")).select("c.*", F.get("lines", "c.first.ln").alias("line"))
-    sets, _ = written(each.dropDuplicates(["d1", "d2"]).select("d1", "d2", "first", F.array_distinct(F.array_remove(F.split("line", " "), "")).alias("w")), "line-words")
-    side = lambda end: sets.select(F.col("d1").alias(end), F.struct("first", "d1", "d2").alias(f"{end}p"), F.col("w").alias(f"{end}w"))
-    both = pairs.join(side("x"), "x").join(side("y"), "y")
-    alike = DENOMINATOR * F.size(F.array_intersect("xw", "yw")) >= NUMERATOR * (F.size("xw") + F.size("yw"))
-    return both.where(alike).select(F.greatest("xp", "yp").alias("late")).select("late.d1", "late.d2").distinct()
+    each = split.select("lines", F.explode("wanted").alias("c")).select("c.d1", F.get("lines", "c.ln").alias("line"))
+    sets, _ = written(each.dropDuplicates(["d1"]).select("d1", F.array_distinct(F.array_remove(F.split("line", " "), "")).alias("w")), "line-words")
+
+    def alike(some: DataFrame) -> DataFrame:
+        side = lambda end: sets.select(F.col("d1").alias(end), F.col("w").alias(f"{end}_w"))
+        both = some.join(side("early"), "early").join(side("late"), "late")
+        same = DENOMINATOR * F.size(F.array_intersect("late_w", "early_w")) >= NUMERATOR * (F.size("late_w") + F.size("early_w"))
+        return written(both.where(same).select("late").distinct(), "line-later")[0]
+
+    nearest = pairs.groupBy("late").agg(F.min(F.struct("far", "early")).alias("m")).select("late", "m.early")
+    sure = alike(nearest)
+    rest = pairs.select("late", "early").join(sure, "late", "left_anti").join(nearest, ["late", "early"], "left_anti")
+    return sure.unionByName(alike(rest))
 
 
 def similar_earlier(lines: DataFrame, docs: DataFrame) -> tuple[DataFrame, DataFrame]:
-    """The classes with their first line, and those of them (d1, d2) that an earlier class resembles."""
-    first = F.min(F.struct("doc", "ln", "th")).alias("first")
+    """The classes with their first line, and those of them (d1) that an earlier class resembles."""
+    first = F.min(F.struct(*ORDER)).alias("first")
     fat, _ = written(lines.groupBy("d1", "d2").agg(first, F.count("*").alias("copies"), *(F.first(c).alias(c) for c in ("n", "sig", "calm", "single", "paired"))), "line-classes")
     classes, keys = fat.select("d1", "d2", "first", "copies"), _keys(fat)
     busy = _busy(fat)
     if busy is None:
-        return classes, written(_verified(_enough(_counted(_all_pairs(keys))), classes, docs), "line-later")[0]
-    met, _ = written(_counted(_all_pairs(keys.join(busy, "k", "left_anti"))), "line-met")
-    order = [F.col(f"first.{c}").alias(c) for c in ("doc", "ln", "th")]
-    near = _counted(_neighbours(_keys(fat, *order).join(busy, "k")))
-    tried, _ = written(_enough(met.unionByName(near)), "line-tried")
-    sure, _ = written(_verified(tried, classes, docs), "line-later")
-    marked = fat.join(sure.withColumn("settled", F.lit(True)), ["d1", "d2"], "left").withColumn("settled", F.coalesce("settled", F.lit(False)))
-    far = _counted(_all_earlier(_keys(marked, *order, "settled").join(busy, "k", "left_semi")))
-    rest = _enough(met.unionByName(far)).join(tried, ["x", "y"], "left_anti")
-    more, _ = written(_verified(rest, classes, docs), "line-later")
-    return classes, sure.unionByName(more).distinct()
+        return classes, _verified(_enough(_counted(_met(keys))), classes, docs)
+    quiet, _ = written(_counted(_met(keys.join(busy, "k", "left_anti"))), "line-met")
+    tried, _ = written(_enough(quiet.unionByName(_counted(_neighbours(keys.join(busy, "k"))))), "line-tried")
+    sure = _verified(tried, classes, docs)
+    settled = sure.select(F.col("late").alias("d1"), F.lit(True).alias("settled"))
+    marked = fat.join(settled, "d1", "left").withColumn("settled", F.coalesce("settled", F.lit(False)))
+    unsettled = F.when(F.col("a.settled"), F.col("b.settled")).isNull()
+    far = _counted(_met(_keys(marked, "settled").join(busy, "k", "left_semi"), unsettled))
+    rest = _enough(quiet.join(sure, "late", "left_anti").unionByName(far)).join(tried, ["late", "early"], "left_anti")
+    return classes, sure.unionByName(_verified(rest, classes, docs)).distinct()
 
 
 def dedup_lines(docs: DataFrame) -> DataFrame:
@@ -202,9 +216,9 @@ def dedup_lines(docs: DataFrame) -> DataFrame:
     lines, _ = written(keyed_lines(keyed.select("doc", "th", "text")), "lines")
     classes, near = similar_earlier(lines, keyed)
     slim = lines.select("doc", "th", "ln", "d1", "d2")
-    verdict = classes.join(near.withColumn("near", F.lit(True)), ["d1", "d2"], "left").withColumn("near", F.coalesce("near", F.lit(False)))
+    verdict = classes.join(near.select(F.col("late").alias("d1"), F.lit(True).alias("near")), "d1", "left").withColumn("near", F.coalesce("near", F.lit(False)))
     judged = slim.join(verdict.where("near or copies > 1"), ["d1", "d2"])
-    gone = judged.where(F.col("near") | (F.struct("doc", "ln", "th") != F.col("first")))
+    gone = judged.where(F.col("near") | (F.struct(*ORDER) != F.col("first")))
     gone = gone.groupBy("doc", "th").agg(F.collect_set("ln").alias("gone"))
     joined = keyed.join(gone.hint("shuffle_hash"), ["doc", "th"], "left")
     listed = F.split("text", "\n")
