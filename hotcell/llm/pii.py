@@ -1,7 +1,7 @@
 """Operator 6: personal data by fixed patterns and a linear-chain conditional random field over word-shape features.
 
 The patterns give the base spans, leftmost and non-overlapping for each kind, and always stay. The random field reads the
-lines that hold a digit, an at-sign or a bracketed or spelt-out "at" or "dot" (a span must hold one), word by word; its
+lines that hold a digit, an at-sign or a spelt-out address (a span must hold one), word by word; its
 features are the word's shape, its digits and signs, cue words and the shapes beside it; it is trained from a small
 labelled table and decoded by Viterbi over batches of lines of like length. What it adds must pass the kind's own test
 (digits, ranges, check sum) and touch no base span.
@@ -90,8 +90,11 @@ def listed(spans: list[Span]) -> str:
 TAGS = ["O"] + [f"{p}-{k}" for k in KINDS for p in "BI"]
 #: Hash buckets of the features.
 WIDTH = 1 << 13
+#: Words of a line that are decoded at once, and those that neighbouring pieces of a longer line share.
+PIECE, EDGE = 4000, 40
 _CUES = frozenset("at dot mail email e-mail phone tel call fax card visa ip host address contact number reach write".split())
-_TRIGGER = re.compile(r"[0-9@]|[(\[]\s*(?:at|dot)\s*[)\]]| dot ", re.I)
+_AT = re.compile(r"\bat\b\W{0,3}[\w-]{1,64}(?:\.[a-z0-9]|\W{1,3}dot\b)", re.I)
+_TRIGGER = re.compile(rf"[0-9@]|{_AT.pattern}", re.I)
 _WORD = re.compile(r"\S+")
 _RUNS = ((re.compile(r"[0-9]+"), "9"), (re.compile(r"[A-Z]+"), "A"), (re.compile(r"[^\W\d_A-Z]+"), "a"))
 
@@ -133,7 +136,6 @@ class Field:
 
     def __init__(self, emission: np.ndarray, transition: np.ndarray, start: np.ndarray):
         self.emission, self.transition, self.start = emission, transition, start
-        self.rows: dict[str, np.ndarray] = {}
 
     def scores(self, words: list[str]) -> np.ndarray:
         return np.stack([self.emission[f].sum(0) for f in feature_rows(words)])
@@ -223,7 +225,7 @@ def small_table(seed: int = 7, size: int = 400) -> list[tuple[str, list[Span]]]:
         return pick([body, " ".join(body[i : i + 4] for i in range(0, 16, 4)), "-".join(body[i : i + 4] for i in range(0, 16, 4))])
 
     made = {
-        "email": lambda: pick([f"{name()}.{number(2)}@{name()}.com", f"{name()}@{name()}.{name()}.org", f"{name()} (at) {name()} (dot) com", f"{name()} [at] {name()} [dot] org", f"{name()} at {name()} dot com", f"{name()}(at){name()}.net"]),
+        "email": lambda: pick([f"{name()}.{number(2)}@{name()}.com", f"{name()}@{name()}.{name()}.org", f"{name()} (at) {name()} (dot) com", f"{name()} [at] {name()} [dot] org", f"{name()} at {name()} dot com", f"{name()}(at){name()}.net", f"{name()} at {name()}.com"]),
         "ip": lambda: ".".join(str(x) for x in rng.integers(0, 256, 4)),
         "card": card,
         "phone": lambda: pick([f"+1 ({number(3)}) 555-{number(4)}", f"({number(3)}) 555-{number(4)}", f"+{number(2)} {number(3)} {number(6)}", f"{number(3)}-{number(3)}-{number(4)}", f"{number(3)}.{number(3)}.{number(4)}", f"00{number(2)} {number(3)} {number(7)}"]),
@@ -245,7 +247,7 @@ def small_table(seed: int = 7, size: int = 400) -> list[tuple[str, list[Span]]]:
 
 def added_spans(field: Field, texts: list[str], base: list[list[Span]]) -> list[list[Span]]:
     """What the random field finds beside the base spans of each text."""
-    jobs = []
+    jobs: list[tuple[int, list[tuple[str, int]], bool, bool]] = []
     for n, text in enumerate(texts):
         if not _TRIGGER.search(text):
             continue
@@ -253,7 +255,8 @@ def added_spans(field: Field, texts: list[str], base: list[list[Span]]) -> list[
         for line in text.split("\n"):
             if _TRIGGER.search(line):
                 words = [(m.group(), at + m.start()) for m in _WORD.finditer(line)]
-                jobs.append((n, words))
+                # a very long line is read in pieces that share EDGE words; of a piece's tags those off its edges count
+                jobs += [(n, words[k : k + PIECE], k > 0, k + PIECE < len(words)) for k in range(0, max(1, len(words) - EDGE), PIECE - EDGE)]
             at += len(line) + 1
     out: list[list[Span]] = [[] for _ in texts]
     jobs.sort(key=lambda j: len(j[1]))
@@ -263,9 +266,11 @@ def added_spans(field: Field, texts: list[str], base: list[list[Span]]) -> list[
         step = max(1, min(256, 60_000 // max(1, longest)))  # bounds the padded batch
         batch = jobs[at : at + step]
         at += step
-        for (n, words), tags in zip(batch, field.decode([[w for w, _ in ws] for _, ws in batch]), strict=True):
-            out[n] += _joined(texts[n], words, tags, base[n])
-    return out
+        for (n, words, before, after), tags in zip(batch, field.decode([[w for w, _ in j[1]] for j in batch]), strict=True):
+            low = words[EDGE // 2][1] if before else 0
+            high = words[len(words) - EDGE // 2][1] if after else len(texts[n]) + 1
+            out[n] += [s for s in _joined(texts[n], words, tags, base[n]) if low <= s[1] < high]
+    return [sorted(set(x)) for x in out]
 
 
 def _joined(text: str, words: list[tuple[str, int]], tags: list[int], base: list[Span]) -> list[Span]:
@@ -297,7 +302,7 @@ def plausible(kind: str, found: str) -> bool:
         return bool(_CARD.fullmatch(found)) and valid(kind, found)
     if kind == "phone":
         return 9 <= len(digits) <= 15 and bool(re.fullmatch(r"\+?[0-9()][0-9().\x20-]+[0-9]", found)) and bool(re.search(r"[().\x20-]", found))
-    return bool(re.search(r"@|\bat\b", found, re.I)) and bool(re.search(r"\.|\bdot\b", found, re.I))
+    return bool(_AT.search(found)) or "@" in found and bool(re.search(r"\.|\bdot\b", found, re.I))
 
 
 def find(docs: DataFrame, labelled: list[tuple[str, list[Span]]] | None = None, keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
