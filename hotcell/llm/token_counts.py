@@ -24,8 +24,8 @@ from .common import arrow_mapped, blocks, fresh_path, remove, table, texts_of, _
 
 VOCABULARY = "byte_bpe_50k.json"
 CACHE_SCHEMA = "content string, tokenizer string, n_tokens long"
-#: Bytes of text given to the library at once.
-BLOCK = 1 << 20
+#: Bytes of text given to the library at once; tasks that the copies of one text are dealt to.
+BLOCK, DEALS = 1 << 20, 8
 
 _tokenizers: dict[str, object] = {}
 
@@ -69,7 +69,7 @@ def count_tokens(docs: DataFrame, path: str, cache: str, limit: int = 1024, keep
     version = hashlib.sha256(data).hexdigest()
     sent = spark.sparkContext.broadcast(data)
     text = F.coalesce(F.col("text"), F.lit(""))
-    keyed = docs.select(*keep, F.octet_length(text).cast("long").alias("n_bytes"), F.sha2(text, 256).alias("content"))
+    keyed = docs.select(*(F.col(f"`{c}`") for c in keep), F.octet_length(text).cast("long").alias("n_bytes"), F.sha2(text, 256).alias("content"))
     wanted = docs.select(F.sha2(text, 256).alias("content"), text.alias("text"))
     stored = stored_counts(spark, cache, version)
     if stored is not None:
@@ -84,7 +84,10 @@ def count_tokens(docs: DataFrame, path: str, cache: str, limit: int = 1024, keep
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array([version] * len(n), pa.string()), pa.array(n, pa.int64())], ["content", "tokenizer", "n_tokens"])
 
     arrow_mapped(misses, run, CACHE_SCHEMA).write.mode("append").parquet(cache)
-    return keyed.join(stored_counts(spark, cache, version), "content").select(*keep, "n_bytes", "n_tokens", (F.col("n_tokens") > limit).alias("over_limit"))
+    # a text of very many copies meets its count in several tasks
+    counts = stored_counts(spark, cache, version).withColumn("deal", F.explode(F.sequence(F.lit(0), F.lit(DEALS - 1))))
+    keyed = keyed.withColumn("deal", F.pmod(F.monotonically_increasing_id(), F.lit(DEALS)).cast("int"))
+    return keyed.join(counts, ["content", "deal"]).select(*keep, "n_bytes", "n_tokens", (F.col("n_tokens") > limit).alias("over_limit"))
 
 
 def forget(spark: SparkSession, cache: str) -> None:
