@@ -26,6 +26,8 @@ def shared_dir(spark: SparkSession) -> str:
     if found:
         return found.rstrip("/")
     if sc._jsc.sc().getCheckpointDir().isEmpty():
+        if not sc.master.startswith("local"):
+            raise ValueError("spark.checkpoint.dir must name a folder that all executors see")
         sc.setCheckpointDir(tempfile.mkdtemp(prefix="hotcell-"))
     return sc._jsc.sc().getCheckpointDir().get().rstrip("/")
 
@@ -68,6 +70,17 @@ def written(df: DataFrame, name: str) -> tuple[DataFrame, str]:
     return spark.read.schema(df.schema).parquet(path), path
 
 
+def numbered(df: DataFrame, name: str) -> tuple[DataFrame, str]:
+    """``df`` with a row number, written once, and the number's column, a name that ``df`` does not have.
+
+    Numbers of two scans may differ, since they follow the splits, which follow the cores at hand; written ones stay.
+    """
+    number = "row"
+    while number in df.columns:
+        number += "_"
+    return written(df.withColumn(number, F.monotonically_increasing_id()), name)[0], number
+
+
 def arrow_mapped(df: DataFrame, run, schema) -> DataFrame:
     """``mapInArrow`` with batches of bounded bytes, so that long texts do not pile up on both sides of the pipe."""
     df.sparkSession.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", str(BATCH))

@@ -54,11 +54,12 @@ def rarest_words(docs: DataFrame, windows: DataFrame) -> DataFrame:
     return least.select("win", F.col("m.w").alias("w"), F.col("m.o").alias("o"), F.size("win").alias("len"))
 
 
-def contamination(docs: DataFrame, benchmark: DataFrame, width: int = WIDTH, share: int = 20, keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
+def contamination(docs: DataFrame, benchmark: DataFrame, width: int = WIDTH, share: int = 20, keep: tuple[str, ...] = ("doc_id",), key: str | None = None) -> DataFrame:
     """The kept columns, n_words, n_hit, n_items, items_sha256, contaminated and the row number ``row`` of each document.
 
     Only words that begin a match leave the row as candidates, with the words around them, so the texts are never
-    exchanged; one row number made in the scan brings a document's hits together again.
+    exchanged; one row number brings a document's hits together again: the column ``key``, or one made in the scan, which
+    is right for this one result but not to be compared with that of another scan.
     """
     spark = docs.sparkSession
     windows = item_windows(benchmark, width)
@@ -69,10 +70,12 @@ def contamination(docs: DataFrame, benchmark: DataFrame, width: int = WIDTH, sha
     prefix = prefix.join(items, "win", "left").select("w", F.struct("win", "o", "len", F.coalesce("items", F.array().cast(f"array<{dict(benchmark.dtypes)['item_id']}>")).alias("items")).alias("p")).groupBy("w").agg(F.collect_list("p").alias("ps"))
     prefix, _ = written(prefix, "windows")
     wanted, _ = sketch(prefix.select(F.xxhash64("w").alias("h")), MARK_BITS, F.lit(1))
-    listed = docs.select(*keep, F.monotonically_increasing_id().alias("row"), words(F.col("text")).alias("ws"))
+    listed = docs.select(*keep, (F.col(key) if key else F.monotonically_increasing_id()).alias("row"), words(F.col("text")).alias("ws"))
     at = F.array_compact(F.transform("ws", lambda w, i: F.when(F.get(wanted, bucket(F.xxhash64(w), MARK_BITS)) > 0, i)))
-    around = F.transform(at, lambda i: F.struct(i.alias("at"), F.greatest(i - width + 1, F.lit(0)).alias("from"), F.slice(F.col("ws"), F.greatest(i - width + 2, F.lit(1)), 2 * width).alias("near")))
-    one = listed.select(*keep, "row", F.size("ws").cast("long").alias("n_words"), F.explode_outer(around).alias("c"))
+    # places first, the words around them after: a text of many candidates is never a row of all their words
+    each = listed.select(*keep, "row", "ws", F.explode_outer(at).alias("i"))
+    near = F.struct(F.col("i").alias("at"), F.greatest(F.col("i") - width + 1, F.lit(0)).alias("from"), F.slice("ws", F.greatest(F.col("i") - width + 2, F.lit(1)), 2 * width).alias("near"))
+    one = each.select(*keep, "row", F.size("ws").cast("long").alias("n_words"), F.when(F.col("i").isNotNull(), near).alias("c"))
     one = one.withColumn("w", F.get("c.near", F.col("c.at") - F.col("c.from")))
     joined = one.join(F.broadcast(prefix) if fits else prefix, "w", "left")
     start = lambda p: F.col("c.at") - p["o"]

@@ -94,10 +94,44 @@ def test_op3_law(spark, sf, odd):
             assert len(by) == 24 and max(map(len, by.values())) - min(map(len, by.values())) <= 1
 
 
-def test_op3_writes_whole_shards(spark, sf, tmp_path):
+def test_op3_order_is_that_of_the_curve(spark, sf, odd):
+    for docs in (spark.read.parquet(f"{sf}/documents.parquet"), odd):
+        bounds = hilbert.cuts(docs)
+        lead = lambda x: None if x is None else int.from_bytes(x.encode()[:7].ljust(7, b"\0"), "big")
+        want = []
+        for r in docs.collect():
+            values = (lead(r.source), lead(r.lang), None if r.text is None else len(r.text.encode()), r.doc_id)
+            point = tuple(0 if v is None else 1 + sum(v > b for b in own) for v, own in zip(values, bounds))
+            want.append(((hilbert.hilbert_index(point, hilbert.BITS)), r.doc_id))
+        rows = sorted(hilbert.shard_rows(docs).collect(), key=lambda r: (r.shard, r.slot))
+        assert [r.curve for r in rows] == sorted(c for c, _ in want)
+        assert sorted((r.curve, r.doc_id is None, r.doc_id or 0) for r in rows) == sorted((c, i is None, i or 0) for c, i in want)
+
+
+def test_op3_writes_whole_shards(spark, sf, odd, tmp_path):
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    same = docs.limit(1).crossJoin(spark.range(240).select()).unionByName(docs)  # one row 240 times more
+    for n, table in enumerate((same, odd.withColumn("slot", F.lit("own")).withColumn("text_crc32", F.lit(1)), odd.where("false"))):
+        hilbert.write_shards(table, str(tmp_path / f"shards{n}"))
+        if n == 2:
+            continue
+        back = spark.read.parquet(str(tmp_path / f"shards{n}"))
+        own = [c for c in table.columns if c != "slot"]
+        assert sorted(map(repr, back.select(*own).collect())) == sorted(map(repr, table.select(*own).collect()))
+        sizes = back.groupBy("shard").agg(F.count("*").alias("n"), F.countDistinct("slot").alias("s")).collect()
+        assert all(r.n == r.s for r in sizes) and max(r.n for r in sizes) - min(r.n for r in sizes) <= 1
+        assert len(sizes) == min(24, table.count())
+
+
+def test_op3_files_are_pruned_on_each_dimension(spark, sf, tmp_path):
     docs = spark.read.parquet(f"{sf}/documents.parquet")
     hilbert.write_shards(docs, str(tmp_path / "shards"))
-    assert spark.read.parquet(str(tmp_path / "shards")).count() == docs.count()
+    back = spark.read.parquet(str(tmp_path / "shards")).withColumn("len", F.octet_length("text"))
+    ranges = back.groupBy("shard").agg(*(f(c).alias(f"{n}_{c}") for c in ("source", "lang", "len", "doc_id") for n, f in (("lo", F.min), ("hi", F.max)))).collect()
+    for c in ("source", "lang", "len", "doc_id"):
+        values = sorted(r[0] for r in back.select(c).collect())
+        skipped = [sum(not r[f"lo_{c}"] <= v <= r[f"hi_{c}"] for r in ranges) for v in (values[len(values) // 10], values[-len(values) // 10])]
+        assert max(skipped) >= len(ranges) // 3, (c, skipped)
 
 
 PATTERNS = {"email": r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+", "ip": r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)", "card": r"[0-9]([\x20-]?[0-9])+", "phone": r"\+[0-9][\x20().0-9-]+[0-9]"}
@@ -141,6 +175,19 @@ def test_op6_field_finds_held_out_spans_and_keeps_base(spark, odd):
     assert pii.find(odd).count() == len(ODD)
 
 
+def test_op6_spelt_out_addresses_and_long_lines():
+    field = pii.train(pii.small_table())
+    texts = ["write to bob at example.com now", "meet me at noon. bring a dot", "jo (at) mail (dot) com"]
+    found = pii.added_spans(field, texts, [[]] * 3)
+    assert [[t[a:b] for _, a, b in x] for t, x in zip(texts, found)] == [["bob at example.com"], [], ["jo (at) mail (dot) com"]]
+    words = ["word"] * 30_000  # one line, read in pieces
+    for k in range(100, 30_000, 977):
+        words[k : k + 3] = ["bob", "at", "example.com"]
+    line = " ".join(words)
+    spans = pii.added_spans(field, [line], [[]])[0]
+    assert [line[a:b] for _, a, b in spans] == ["bob at example.com"] * len(range(100, 30_000, 977))
+
+
 def test_op7_kernel_matches_its_definition():
     import numpy as np
 
@@ -162,6 +209,36 @@ def test_op7_kernel_matches_its_definition():
         assert toxicity.least_norms(m)[0] <= toxicity.norms(m)[0] + 1e-9
 
 
+def test_op7_decisions_are_those_of_the_kernel_matrix():
+    import numpy as np
+
+    def features(word):
+        codes, out = [toxicity.MARK, *(toxicity._codes[ord(c)] for c in word)], {}
+        for i, a, b in product(range(len(codes)), range(1, toxicity.SPAN), range(1, toxicity.SPAN)):
+            if a + b < toxicity.SPAN and i + a + b < len(codes) and codes[i] and codes[i + a] and codes[i + a + b]:
+                u = (codes[i], codes[i + a], codes[i + a + b])
+                out[u] = out.get(u, 0) + toxicity.DECAY ** (a + b - 2)
+        return out
+
+    def kernel(x, y):
+        x, y = features(x), features(y)
+        norm = (sum(v * v for v in x.values()) * sum(v * v for v in y.values())) ** 0.5
+        return sum(v * y.get(u, 0) for u, v in x.items()) / norm if norm else 0.0
+
+    landmarks = ["idiot", "stupid", "ention", "thereon", "the", "moron"]
+    words = ["idiot", "id-iot", "idiots", "therein", "a", "monitor", "42", ""]
+    own = np.array([[kernel(x, y) for y in landmarks] for x in landmarks])
+    value, vector = np.linalg.eigh(own)
+    nystrom = toxicity.Nystrom(landmarks)
+    w = np.random.default_rng(3).normal(size=nystrom.project.shape[1])
+    alpha = nystrom.project @ w
+    want = np.array([[kernel(x, y) for y in landmarks] for x in words]) @ alpha
+    assert np.allclose(nystrom.project.T @ own @ nystrom.project, np.eye(len(w)), atol=1e-3)
+    machine = nystrom.machine(w, 0.1)
+    got = machine.decisions(words)
+    assert np.allclose(got, np.maximum(toxicity.FLOOR, np.where([bool(features(x)) for x in words], want + 0.1, -9)), atol=1e-4)
+
+
 @pytest.fixture(scope="module")
 def trained():
     rng = random.Random(5)
