@@ -3,7 +3,7 @@
 Toxic documents go; lines that resemble an earlier line go; of each group of near copies the document with the least id
 stays; contaminated documents go; what is left is encoded, and decoded again for a check. Rows with null ids are kept by
 each stage that does not reject them for their text: near copies among them are grouped with the others, and the first
-of a group by (id, text) stays, null ids last.
+of a group by (id, row) stays, null ids last. Rows are told apart by numbers written once with them.
 """
 
 from __future__ import annotations
@@ -12,7 +12,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from hotcell.llm import bpe, decontaminate, line_dedup, near_copies, toxicity
-from hotcell.llm.common import table, written
+from hotcell.llm.common import numbered, table, written
 
 COLUMNS = ["doc_id", "text", "lang", "source", "n_chars"]
 
@@ -29,18 +29,17 @@ def drop_repeated_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Da
 
 def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each component stays; linked are those whose sets of five-word shingles are 0.8 similar or more."""
-    numbered = docs.withColumn("__row", F.monotonically_increasing_id())
-    found = numbered.select("doc_id", "__row").join(near_copies.near_copies(numbered, "__row", size=5), "__row")
-    kept = found.groupBy("component").agg(F.min_by("__row", F.struct(F.col("doc_id").isNull(), "doc_id", "__row")).alias("__row"))
-    # the row numbers are those of the same files read again, in the same order
-    return numbered.join(kept.select("__row"), "__row", "left_semi").drop("__row")
+    rows, number = numbered(docs, "near-rows")
+    found = rows.select("doc_id", number).join(near_copies.near_copies(rows, number, size=5), number)
+    kept = found.groupBy("component").agg(F.min_by(number, F.struct(F.col("doc_id").isNull(), "doc_id", number)).alias(number))
+    return rows.join(kept.select(number), number, "left_semi").select(*docs.columns)
 
 
 def drop_contaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The contract's rule decides; the texts pass through beside the row's verdict."""
-    numbered = docs.withColumn("__row", F.monotonically_increasing_id())
-    bad = decontaminate.contamination(docs, table(spark, sf_dir, "benchmark")).where("contaminated").select(F.col("row").alias("__row"))
-    return numbered.join(bad, "__row", "left_anti").drop("__row")
+    """The contract's rule decides; rows go by the number that was written with them."""
+    rows, number = numbered(docs, "checked-rows")
+    bad = decontaminate.contamination(rows, table(spark, sf_dir, "benchmark"), keep=(), key=number).where("contaminated").select(F.col("row").alias(number))
+    return rows.join(bad, number, "left_anti").select(*docs.columns)
 
 
 def encode(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
