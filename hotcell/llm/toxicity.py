@@ -36,7 +36,7 @@ CODES, WIDE = 64, 24
 MARK = CODES - 1
 #: Labelled rows of each label that are learnt from, and their most bytes.
 SAMPLE, LONGEST = 2000, 8_000
-LANDMARKS, MEMORY = 360, 200_000
+LANDMARKS, MEMORY = 330, 200_000
 #: Words whose features are held at once.
 BLOCK = 2_000
 #: Decisions of words count from the floor up to a most.
@@ -200,12 +200,12 @@ class Nystrom:
 
     def rows(self, words: list[str]) -> np.ndarray:
         """Of each word, by its first window."""
-        out = []
-        for at in range(0, len(words), 500):
-            m, owner = matrix(words[at : at + 500])
+        out = np.empty((len(words), self.project.shape[1]), np.float32)
+        for at in range(0, len(words), 250):
+            m, owner = matrix(words[at : at + 250])
             first = np.flatnonzero(np.r_[True, owner[1:] != owner[:-1]])
-            out.append((_dense(m[first], self.index, self.tables.shape[1]) @ self.tables.T @ self.project).astype(np.float32))
-        return np.concatenate(out)
+            out[at : at + 250] = _dense(m[first], self.index, self.tables.shape[1]) @ self.tables.T @ self.project
+        return out
 
     def machine(self, weight: np.ndarray, bias: float) -> Machine:
         return Machine(((self.project @ weight) @ self.tables)[self.index].astype(np.float32), bias)
@@ -281,6 +281,7 @@ def train(texts: list[str], toxic: list[int]) -> Machine | None:
     mistaken = used[np.argsort(-(value + 1) * (down > up)[used], kind="stable")[:part]]
     strong = [k for k in np.argsort(-up[used] * np.maximum(value, 0), kind="stable")[:DEFORMED] if value[k] > 0.5]
     deformed = [(v, up[used[k]]) for k in strong for v in disguises(names[used[k]]) if v not in ids]
+    del rows  # as large as those to come
     w, bias, nystrom, _ = _fitted(list(dict.fromkeys([*chosen, *mistaken])), used, names, up, down, deformed)
     machine = nystrom.machine(w, bias)
     value = machine.decisions(names)
