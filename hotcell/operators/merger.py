@@ -16,6 +16,14 @@ def should_merge(count: int, size: int, mt: int = 2, min_size: int = 3) -> bool:
     return count > mt and size >= min_size
 
 
+def worthwhile(count: int, size: int, cells: float, objects: int, open_cost: float, write_cost: float) -> bool:
+    """The cost model's trigger: what the retrievals so far would have saved pays for writing the copies.
+
+    A merged cell is one run instead of one for each member, so a retrieval saves (size - 1) random accesses a cell.
+    """
+    return count * (size - 1) * cells * open_cost >= write_cost * objects > 0
+
+
 def mergeable(leaves: dict[int, dict[Cell, object]], mask: int, cells: Iterable[Cell]) -> list[Cell]:
     """Cells that are leaves of the same level in every member."""
     own = [leaves.get(d, {}) for d in members(mask)]

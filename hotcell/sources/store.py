@@ -2,7 +2,7 @@
 
 A segment is sorted by (ds, cell) - a merge segment by (cell, ds) - so that a leaf's objects are contiguous and row-group
 statistics skip the rest. Children of a split go to a new segment and the catalog is swapped afterwards: a failed split
-leaves the old version readable. Dead segments are removed when no leaf or directory entry names them.
+leaves the old version readable. The engine removes a segment once no leaf, directory entry or open step names it.
 """
 
 from __future__ import annotations
@@ -25,6 +25,8 @@ def shared_folder(spark: SparkSession) -> str:
     if found:
         return found.rstrip("/")
     if sc._jsc.sc().getCheckpointDir().isEmpty():
+        if not sc.master.startswith("local"):
+            raise ValueError("spark.checkpoint.dir must name a folder that all executors see")
         sc.setCheckpointDir(tempfile.mkdtemp(prefix="hotcell-"))
     return sc._jsc.sc().getCheckpointDir().get().rstrip("/")
 
@@ -46,8 +48,7 @@ class SegmentStore:
     def __init__(self, spark: SparkSession, scheme: Scheme, folder: str | None = None, tasks: int | None = None):
         self.spark, self.scheme = spark, scheme
         self.folder = folder or f"{shared_folder(spark)}/hotcell-{uuid.uuid4().hex}"
-        self.tasks = tasks or max(1, spark.sparkContext.defaultParallelism // 2)
-        self.opened = 0
+        self.tasks = tasks
 
     def placed(self, objects: DataFrame) -> DataFrame:
         """Objects with their places at the depth cap, computed once when they enter the store."""
@@ -57,9 +58,12 @@ class SegmentStore:
         return self.scheme.cell_column(level, [F.col(f"i{a}") for a in range(self.scheme.dims)])
 
     def write(self, rows: DataFrame, order: tuple[str, ...]) -> str:
-        """Writes rows that have ds, level and cell; a salt spreads a dense cell over several tasks."""
+        """Writes rows that have ds, level and cell; the first centre spreads a dense cell over several tasks.
+
+        Without a number of tasks the exchange has Spark's, of which adaptive execution joins small ones by their bytes.
+        """
         path = f"{self.folder}/{uuid.uuid4().hex}"
-        spread = rows.repartitionByRange(self.tasks, *order, "c0")
+        spread = rows.repartitionByRange(self.tasks, *order, "c0") if self.tasks else rows.repartitionByRange(*order, "c0")
         spread.sortWithinPartitions(*order).write.option("parquet.block.row.count.limit", self.ROW_GROUP).parquet(path)
         return path
 
@@ -68,6 +72,23 @@ class SegmentStore:
         found = self.spark.read.parquet(segment).groupBy("ds", "level", "cell").agg(F.count("*").alias("n")).collect()
         return {(r["ds"], r["level"], r["cell"]): r["n"] for r in found}
 
+    def summary(self, segment: str) -> tuple[dict[tuple[int, int, int], int], dict[int, tuple[float, ...]]]:
+        """The counts, and the largest half-extents of each dataset, in one job."""
+        halves = [F.max(f"h{a}").alias(f"h{a}") for a in range(self.scheme.dims)]
+        found = self.spark.read.parquet(segment).groupBy("ds", "level", "cell").agg(F.count("*").alias("n"), *halves).collect()
+        extents: dict[int, tuple[float, ...]] = {}
+        for r in found:
+            own = tuple(r)[4:]
+            extents[r["ds"]] = tuple(max(x) for x in zip(extents.get(r["ds"], own), own, strict=True))
+        return {(r["ds"], r["level"], r["cell"]): r["n"] for r in found}, extents
+
+    def segments(self) -> list[str]:
+        """Names of the stored segments, whatever the catalog says."""
+        hadoop = self.spark.sparkContext._jvm.org.apache.hadoop.fs
+        folder = hadoop.Path(self.folder)
+        fs = folder.getFileSystem(self.spark.sparkContext._jsc.hadoopConfiguration())
+        return sorted(f"{self.folder}/{x.getPath().getName()}" for x in fs.listStatus(folder) if x.isDirectory()) if fs.exists(folder) else []
+
     def read(self, wanted: dict[str, list[tuple[int, int, int]]]) -> DataFrame | None:
         """Union over segments of the named (ds, level, cell) triples; filters are simple enough to be pushed down."""
         out = None

@@ -102,7 +102,7 @@ def test_merged_cells_are_frozen_until_evicted(line):
     own.range_query(CENTRAL, [0, 1, 2])
     assert {c for c in before if (0, *c) in own.frozen} <= set(own.leaves[0])
     assert own.frozen_above_target(1e-6) == len(own.frozen)
-    own._enforce(0)
+    own._enforce(0, set())
     assert not own.frozen and not own.files
 
 
@@ -178,7 +178,108 @@ def test_arrivals_reach_leaves_and_leave_merge_files(spark, line):
     assert all(sum(r.n for r in own.leaves[d].values()) == sizes[d] for d in (0, 1, 2, 5))
 
 
-@pytest.mark.parametrize("policy", ["to_coarsest", "mixed", "other"])
-def test_unknown_merge_policies_are_refused(policy):
+@pytest.mark.parametrize("option", [{"merge_policy": "other"}, {"answer_from": "raw"}, {"coverage": "some"}, {"refine_on": "none"}, {"extent_scope": "cell"}])
+def test_unknown_options_are_refused(option):
     with pytest.raises(ValueError):
-        Params(merge_policy=policy)
+        Params(**option)
+
+
+def shifted(k):
+    return Box(tuple(x + d * k for x, d in zip(CENTRAL.lo, (8.0, 300.0, 0.1))), tuple(x + d * k for x, d in zip(CENTRAL.hi, (8.0, 300.0, 0.1))))
+
+
+def two_files(spark, line, params):
+    """Combinations {0, 1, 2} and {3, 4, 5} in turns, three times each; the budget is set when the first file is there."""
+    own = engine(spark, line, Scheme(LINE.universe, 2), params)
+    queries = [RangeQuery(k, shifted(k), c) for k, c in enumerate([(0, 1, 2)] * 4 + [(3, 4, 5)] * 4, 1)]
+    return own, queries
+
+
+def test_answers_read_last_survive_eviction_and_splits(spark, line):
+    own, queries = two_files(spark, line, Params())
+    steps = [own.range_query(q.box, q.datasets, seq=q.seq) for q in queries[:4]]
+    own.params = Params(budget_bytes=int(1.5 * own.files[mask_of([0, 1, 2])].bytes))  # room for one of two files
+    steps += [own.range_query(q.box, q.datasets, seq=q.seq) for q in queries[4:]]
+    assert own.evicted == [mask_of([0, 1, 2])] and list(own.files) == [mask_of([3, 4, 5])]
+    assert any(r.source for r in steps[3].routes)
+    for q, step in zip(queries, steps):
+        same(scan_range(line, q.box, list(q.datasets)), step.answers)
+    assert set(own.backend.store.segments()) > own.live()
+    own.close()
+    assert set(own.backend.store.segments()) == own.live()
+
+
+def test_disk_holds_live_segments_only(spark, line):
+    own = engine(spark, line, Scheme(LINE.universe, 2))
+    for q in workload(LINE.universe, 6, 10, 3, "zipf", 1e-3, clusters=2):
+        with own.range_query(q.box, q.datasets) as step:
+            same(scan_range(line, q.box, list(q.datasets)), step.answers)
+        assert set(own.backend.store.segments()) == own.live() and not own.dead
+
+
+@pytest.mark.parametrize("params", [Params(merge_policy="to_coarsest"), Params(merge_policy="mixed"), Params(share_runs=True), Params(answer_from="parent"), Params(adaptive_threshold=True), Params(rt=1.0), Params(rt=64.0, freeze_merged=False), Params(mt=1, min_size=2)])
+def test_options_change_the_work_but_not_the_answers(spark, line, params):
+    own = engine(spark, line, Scheme(LINE.universe, 2), params)
+    for _ in range(2):  # dataset 0 goes deeper alone
+        own.range_query(CENTRAL, [0])
+    kinds = set()
+    for k, c in enumerate([(0, 1, 2)] * 4 + [(0, 1, 2, 3)] * 4 + [(0, 2), (0, 1, 2, 3, 4)]):
+        with own.range_query(shifted(k % 3), c) as step:
+            same(scan_range(line, shifted(k % 3), list(c)), step.answers)
+            kinds |= {r.kind for r in step.routes}
+    assert own.verify() == []
+    assert own.files and kinds > {"individual"}
+    if params.share_runs:
+        runs = [t for f in own.files.values() for t in f.runs]
+        written = sum(sum(own.backend.store.counts(s).values()) for f in own.files.values() for s in f.segments)
+        assert len(runs) > len(set(runs)) and written < sum(own.leaves[t[0]][t[1:]].n for t in runs)
+    own.append(line.where("l_orderkey % 5 = 0"))
+    twice = line.unionByName(line.where("l_orderkey % 5 = 0"))
+    same(scan_range(twice, CENTRAL, [0, 1, 2, 3]), own.range_query(CENTRAL, [0, 1, 2, 3]).answers)
+
+
+def test_merge_files_lie_cell_by_cell_and_dataset_by_dataset(spark, line):
+    import glob
+
+    import pyarrow.parquet as pq
+
+    own = engine(spark, line, Scheme(LINE.universe, 2))
+    for k in range(5):
+        own.range_query(shifted(4 * k), [0, 1, 2])
+    f = own.files[mask_of([0, 1, 2])]
+    assert len(f.segments) >= 1
+    for s in f.segments:
+        rows = [(r["level"], r["cell"], r["ds"]) for p in sorted(glob.glob(f"{s.removeprefix('file:')}/part-*")) for r in pq.read_table(p, columns=["level", "cell", "ds"]).to_pylist()]
+        assert rows == sorted(rows) and rows
+
+
+def test_cells_hit_lie_between_one_and_all_children(line):
+    scheme = Scheme(LINE.universe, 2)
+    own = Engine(HistogramBackend.of(line, scheme, 6), scheme, list(range(10)), Params(merge=False, rt=1.0))
+    for _ in range(8):
+        step = own.range_query(CENTRAL, [0])
+    window = CENTRAL.widened(own.extent(0))
+    share = LINE.universe.share(window)
+    for level, cell in own.hit(0, window):  # converged: cells are not larger than rt times the query, unless empty or at the cap
+        rows = own.leaves[0][level, cell]
+        assert not rows.n or level == 6 or scheme.volume(level) <= LINE.universe.share(CENTRAL)
+    sides = [min(-(-(b - a) // ((hi - lo) / 2**3)) + 1, 8) for a, b, lo, hi in zip(window.lo, window.hi, LINE.universe.lo, LINE.universe.hi)]
+    assert 1 <= len(own.hit(0, window)) and share < 1 and all(x >= 1 for x in sides)
+    assert len(list(scheme.cells(Box(*(tuple((lo + hi) / 2 for lo, hi in zip(CENTRAL.lo, CENTRAL.hi)),) * 2), 3))) == 1
+    # an untouched region profits from what its neighbours made
+    fresh = Engine(HistogramBackend.of(line, scheme, 6), scheme, list(range(10)), Params(merge=False))
+    far = Box((0.0, 0.0, 0.0), (200.0, 8000.0, 4.0))
+    first = fresh.range_query(far, [1]).work["objects_scanned"]
+    own2 = own.range_query(far, [0]).work["objects_scanned"]
+    assert own2 < first
+
+
+def test_the_cost_model_merges_only_what_pays(line):
+    scheme = Scheme(LINE.universe, 2)
+    runs = {}
+    for on in (False, True):
+        own = Engine(HistogramBackend.of(line, scheme, 4), scheme, list(range(10)), Params(adaptive_threshold=on))
+        for q in workload(LINE.universe, 30, 10, 4, "uniform", 1e-2, "uniform"):
+            own.range_query(q.box, q.datasets)
+        runs[on] = sum(r[6] for r in own.ledger.rows if r[5] == "objects_merged"), len(own.files)
+    assert runs[True][1] != runs[False][1]
