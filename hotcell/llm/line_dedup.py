@@ -43,7 +43,7 @@ LEAST = 4
 #: to SHORT resembles one above LONG.
 SHORT, LONG = 12, 15
 #: Holders of a key up to which all of them meet at once; holders of a busier one that are put in order together.
-MOST, TOGETHER = 1024, 1 << 16
+MOST, TOGETHER = 256, 1 << 16
 #: What lines are ordered by: document, line number, digest of the text.
 ORDER = ("doc", "ln", "th")
 #: Earlier holders of a busy key that a class meets before all of them.
