@@ -31,7 +31,7 @@ RADIUS, FAR = 18, 76
 MIX = (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0xBF58476D1CE4E5B9, 0x94D049BB133111EB)
 SKETCH = [f"s{k}" for k in range(len(MIX))]
 #: Most classes of a tile; candidates whose sketches are compared at once.
-TILE, SOME = 1 << 14, 1 << 17
+TILE, SOME = 1 << 16, 1 << 17
 _PAIR = ("p", "i", "q", "j")
 
 
