@@ -20,6 +20,7 @@ Repeated rows get a row each; rows with null ids are never learnt from and count
 from __future__ import annotations
 
 import math
+import pickle
 import re
 from collections.abc import Iterator
 
@@ -330,14 +331,22 @@ def remainder(doc_id: Column) -> Column:
 
 
 def learn(docs: DataFrame, labels: DataFrame) -> Machine | None:
-    """The machine from the rows that may be learnt from: crc32 of the id as text, modulo 3, is not 1."""
+    """The machine from the rows that may be learnt from: crc32 of the id as text, modulo 3, is not 1.
+
+    The sample is bounded, so one task holds it and trains; only the machine comes to the driver.
+    """
     known = labels.where(F.col("doc_id").isNotNull() & F.col("toxic").isNotNull() & (remainder(F.col("doc_id")) != 1)).groupBy("doc_id").agg(F.max("toxic").alias("toxic"))
     short = docs.where(F.coalesce(F.octet_length("text"), F.lit(0)) <= LONGEST)
     picked = [known.where(c).orderBy(F.xxhash64("doc_id"), "doc_id").limit(SAMPLE) for c in ("toxic = 0", "toxic = 1")]
     ids = picked[0].unionByName(picked[1])  # 2 * SAMPLE rows at most
     rows = short.select("doc_id", "text").join(F.broadcast(ids), "doc_id").groupBy("doc_id").agg(F.max("toxic").alias("toxic"), F.first(F.coalesce("text", F.lit(""))).alias("text"))
-    found = sorted((r["doc_id"], r["text"], r["toxic"]) for r in rows.collect())
-    return train([r[1] for r in found], [r[2] for r in found])
+
+    def fit(sample: pa.Table) -> pa.Table:
+        found = sorted(zip(sample.column("doc_id").to_pylist(), sample.column("text").to_pylist(), sample.column("toxic").to_pylist(), strict=True))
+        return pa.table({"machine": pa.array([pickle.dumps(train([r[1] for r in found], [r[2] for r in found]))], pa.binary())})
+
+    made = rows.withColumn("all", F.lit(0)).groupBy("all").applyInArrow(fit, "machine binary").first()
+    return pickle.loads(made["machine"]) if made else None
 
 
 class Scorer:
