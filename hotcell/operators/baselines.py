@@ -6,12 +6,14 @@ unqueried datasets filtered out). Indexes are frames; leaf tables are small comp
 
 from __future__ import annotations
 
-from dataclasses import dataclass
+import uuid
+from dataclasses import dataclass, replace
 
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.geometry import Box, Scheme, intersects
+from ..sources.store import shared_folder
 from .range_query import extents
 
 
@@ -78,12 +80,17 @@ def grid_sweep(objects: DataFrame, scheme: Scheme, sizes: list[int], box: Box, d
 
 @dataclass(frozen=True)
 class Pages:
-    """Packed pages: objects with a page number, and one row a page with its box."""
+    """Packed pages: objects with a page number, and one row a page with its box and, if it has one, its tile.
+
+    The tiles of a packing cover all space without a gap; outer ones have infinite sides.
+    """
 
     rows: DataFrame
     pages: DataFrame
     per_dataset: bool
     dims: int
+    #: Inner levels of the tree, the leaves' parents first; each node with its parent's name.
+    levels: tuple[DataFrame, ...] = ()
 
 
 def _cuts(n: int, capacity: int, dims: int) -> int:
@@ -97,37 +104,56 @@ def _cuts(n: int, capacity: int, dims: int) -> int:
 def str_build(objects: DataFrame, capacity: int, dims: int, key: tuple[str, ...], per_dataset: bool = True, slabs: int | None = None) -> Pages:
     """Sort-tile-recursive packing by nested ranks: slabs of axis 0, in them slabs of axis 1, and so on; ties by key.
 
-    Ranks within (dataset and) slab; for the first axis of a huge dataset use ``str_build_by_quantiles``.
+    Ranks are taken within a dataset and slab. All objects together have no such group on the first axis, so their first
+    slabs are cut at quantiles.
     """
-    group = ["ds"] if per_dataset else []
-    n = (objects.groupBy("ds").count().agg(F.max("count")) if per_dataset else objects.agg(F.count("*"))).first()[0] or 1
+    n = _largest(objects, per_dataset)
     s = slabs or _cuts(n, capacity, dims)
-    rows, by = objects, list(group)
+    rows, by = objects, ["ds"] if per_dataset else []
     for a in range(dims):
-        rows = rows.withColumn(f"s{a}", F.ntile(s).over(Window.partitionBy(*by).orderBy(f"c{a}", *key)))
+        if by:
+            rows = rows.withColumn(f"s{a}", F.ntile(s).over(Window.partitionBy(*by).orderBy(f"c{a}", *key)))
+        else:
+            rows = _slabbed(rows, [], F.col(f"c{a}"), s, f"s{a}").drop("below", "above")
         by.append(f"s{a}")
     return _paged(rows, [f"s{a}" for a in range(dims)], dims, per_dataset)
 
 
-def _below(x: Column):
-    return lambda cut: cut < x
+def _largest(objects: DataFrame, per_dataset: bool) -> int:
+    return (objects.groupBy("ds").count().agg(F.max("count")) if per_dataset else objects.agg(F.count("*"))).first()[0] or 1
 
 
-def str_build_by_quantiles(objects: DataFrame, capacity: int, dims: int, per_dataset: bool = True, accuracy: int = 10_000) -> Pages:
-    """The same packing with cuts from quantile sketches instead of total ranks: no window over a whole dataset."""
-    group = ["ds"] if per_dataset else []
-    n = (objects.groupBy("ds").count().agg(F.max("count")) if per_dataset else objects.agg(F.count("*"))).first()[0] or 1
-    s = _cuts(n, capacity, dims)
+def _slabbed(rows: DataFrame, by: list[str], x: Column, s: int, name: str, accuracy: int = 10_000) -> DataFrame:
+    """The slab of each row among ``s`` cut at quantiles of its group, and the slab's borders: above the lower one, up to
+    the upper one. The first and the last slab that hold a value reach to infinity, so that the slabs leave no gap."""
+    if s == 1:
+        return rows.withColumns({name: F.lit(1), "below": F.lit(float("-inf")), "above": F.lit(float("inf"))})
     shares = [k / s for k in range(1, s)]
-    rows, by = objects.withColumn("all", F.lit(0)), [*group, "all"]
+    keyed = rows.withColumn("slab_value", x.cast("double")).withColumn("slab_all", F.lit(0))
+    keys = [*by, "slab_all"]
+    cuts = keyed.groupBy(*keys).agg(F.percentile_approx("slab_value", shares, accuracy).alias("slab_cuts"), F.max("slab_value").alias("slab_top"))
+    cuts = cuts.withColumn("slab_cuts", F.filter("slab_cuts", _under(F.col("slab_top"))))
+    found = keyed.join(cuts, keys).withColumn(name, F.size(F.filter("slab_cuts", _under(F.col("slab_value")))) + 1)
+    below = F.coalesce(F.get("slab_cuts", F.col(name) - 2), F.lit(float("-inf")))
+    above = F.coalesce(F.get("slab_cuts", F.col(name) - 1), F.lit(float("inf")))
+    return found.withColumns({"below": below, "above": above}).drop("slab_value", "slab_all", "slab_cuts", "slab_top")
+
+
+def _under(x: Column):
+    return lambda cut: cut < x
+
+
+def str_build_by_quantiles(objects: DataFrame, capacity: int, dims: int, per_dataset: bool = True) -> Pages:
+    """The same packing with cuts from quantile sketches instead of total ranks: no window over a whole dataset.
+
+    Slabs know their borders, so the pages have tiles.
+    """
+    s = _cuts(_largest(objects, per_dataset), capacity, dims)
+    rows, by = objects, ["ds"] if per_dataset else []
     for a in range(dims):
-        if shares:
-            cuts = rows.groupBy(*by).agg(F.percentile_approx(f"c{a}", shares, accuracy).alias("cuts"))
-            rows = rows.join(cuts, by).withColumn(f"s{a}", F.size(F.filter("cuts", _below(F.col(f"c{a}")))) + 1).drop("cuts")
-        else:
-            rows = rows.withColumn(f"s{a}", F.lit(1))
+        rows = _slabbed(rows, by, F.col(f"c{a}"), s, f"s{a}").withColumnsRenamed({"below": f"tlo{a}", "above": f"thi{a}"})
         by.append(f"s{a}")
-    return _paged(rows.drop("all"), [f"s{a}" for a in range(dims)], dims, per_dataset)
+    return _paged(rows, [f"s{a}" for a in range(dims)], dims, per_dataset, tiled=True)
 
 
 def mbr(dims: int) -> list[Column]:
@@ -135,44 +161,63 @@ def mbr(dims: int) -> list[Column]:
     return [F.min(F.col(f"c{a}") - F.col(f"h{a}")).alias(f"min{a}") for a in range(dims)] + [F.max(F.col(f"c{a}") + F.col(f"h{a}")).alias(f"max{a}") for a in range(dims)]
 
 
-def _paged(rows: DataFrame, slabs: list[str], dims: int, per_dataset: bool) -> Pages:
-    page = F.concat_ws("-", *([F.col("ds")] if per_dataset else []), *map(F.col, slabs))
-    rows = rows.withColumn("page", page).drop(*slabs)
+def _paged(rows: DataFrame, slabs: list[str], dims: int, per_dataset: bool, tiled: bool = False) -> Pages:
+    tile = [f"{t}{a}" for t in ("tlo", "thi") for a in range(dims)] if tiled else []
+    rows = rows.withColumn("page", F.concat_ws("-", *([F.col("ds")] if per_dataset else []), *map(F.col, slabs)))
     keep = [F.min("ds").alias("ds")] if per_dataset else []
-    tiles = [f(F.col(f"c{a}")).alias(f"{n}{a}") for a in range(dims) for f, n in ((F.min, "tlo"), (F.max, "thi"))]
-    return Pages(rows, rows.groupBy("page").agg(F.count("*").alias("n"), *keep, *mbr(dims), *tiles), per_dataset, dims)
-
-
-def upper_levels(pages: DataFrame, dims: int, fanout: int) -> list[DataFrame]:
-    """Inner nodes of the packed tree, packed on the centres of their children's boxes, up to a root; page tables only."""
-    out, level = [], pages.select(F.col("page").alias("node"), *(f"{p}{a}" for a in range(dims) for p in ("min", "max")))
-    while True:
-        n = level.count()
-        if n <= 1:
-            return out
-        s = _cuts(n, fanout, dims)
-        by: list[str] = []
-        for a in range(dims):
-            w = Window.partitionBy(*by).orderBy((F.col(f"min{a}") + F.col(f"max{a}")) / 2, "node")
-            level = level.withColumn(f"s{a}", F.ntile(s).over(w))
+    # equal slabs of an axis lie side by side on disk; the place in that order, for counting runs of pages
+    place = [F.min(s).alias(s) for s in slabs]
+    pages = rows.groupBy("page").agg(F.count("*").alias("n"), *keep, *mbr(dims), *place, *(F.min(t).alias(t) for t in tile))
+    return Pages(rows.drop(*slabs, *tile), pages, per_dataset, dims)
+
+
+def tree_build(index: Pages, fanout: int = 64) -> Pages:
+    """The packed tree over the pages: nodes of a level are packed like objects, by their boxes' centres, up to a root (a
+    dataset). Cuts are quantiles again, so no task sees a whole level."""
+    own = [F.col("ds")] if index.per_dataset else [F.lit(0).alias("ds")]
+    box = [f"{m}{a}" for a in range(index.dims) for m in ("min", "max")]
+    level, out = index.pages.select(F.col("page").alias("node"), *own, *box), []
+    while (n := _largest(level, True)) > 1:
+        s, rows, by = _cuts(n, fanout, index.dims), level, ["ds"]
+        for a in range(index.dims):
+            rows = _slabbed(rows, by, (F.col(f"min{a}") + F.col(f"max{a}")) / 2, s, f"s{a}").drop("below", "above")
             by.append(f"s{a}")
-        parent = level.withColumn("parent", F.concat_ws("-", *by)).drop(*by)
-        out.append(parent)
-        level = parent.groupBy("parent").agg(*(F.min(f"min{a}").alias(f"min{a}") for a in range(dims)), *(F.max(f"max{a}").alias(f"max{a}") for a in range(dims))).withColumnRenamed("parent", "node")
-        if n <= fanout:
-            return out
+        rows = rows.withColumn("parent", F.concat_ws("-", F.lit(f"L{len(out)}"), *by)).select("node", "parent", "ds", *box)
+        out.append(rows)
+        if s == 1:
+            break
+        level = rows.groupBy(F.col("parent").alias("node"), "ds").agg(*(F.min(f"min{a}").alias(f"min{a}") for a in range(index.dims)), *(F.max(f"max{a}").alias(f"max{a}") for a in range(index.dims)))
+    return replace(index, levels=tuple(out))
+
+
+def tree_descent(tree: Pages, box: Box, datasets: list[int]) -> list[DataFrame]:
+    """The nodes of each level, the root's children first, that the query's box meets below nodes that it meets."""
+    out: list[DataFrame] = []
+    for k, level in enumerate(reversed(tree.levels)):
+        met = level.where(_meets_box(box, tree.dims))
+        if tree.per_dataset and k == 0:
+            met = met.where(F.col("ds").isin(datasets))
+        out.append(met if not out else met.join(out[-1].select(F.col("node").alias("parent")), "parent", "left_semi"))
+    return out
+
+
+def _meets_box(box: Box, dims: int, lo: str = "min", hi: str = "max") -> Column:
+    test = F.lit(True)
+    for a in range(dims):
+        test = test & (F.col(f"{lo}{a}") <= box.hi[a]) & (F.col(f"{hi}{a}") >= box.lo[a])
+    return test
 
 
 def pages_hit(index: Pages, box: Box, datasets: list[int]) -> DataFrame:
-    test = F.col("ds").isin(datasets) if index.per_dataset else F.lit(True)
-    for a, (lo, hi) in enumerate(zip(box.lo, box.hi, strict=True)):
-        test = test & (F.col(f"min{a}") <= hi) & (F.col(f"max{a}") >= lo)
-    return index.pages.where(test)
+    """Pages whose boxes meet the query's, from the flat page table."""
+    own = F.col("ds").isin(datasets) if index.per_dataset else F.lit(True)
+    return index.pages.where(own & _meets_box(box, index.dims))
 
 
 def rtree_query(index: Pages, box: Box, datasets: list[int]) -> DataFrame:
-    """Pages whose boxes meet the query, then the objects' own test."""
-    hit = pages_hit(index, box, datasets).select("page")
+    """Down the tree, or without inner levels (one page only, or no tree built) over the page table; then the objects."""
+    found = tree_descent(index, box, datasets)
+    hit = found[-1].select(F.col("node").alias("page")) if found else pages_hit(index, box, datasets).select("page")
     return index.rows.join(hit, "page", "left_semi").where(F.col("ds").isin(datasets) & intersects(box)).drop("page")
 
 
@@ -191,29 +236,66 @@ def tile_neighbours(index: Pages) -> DataFrame:
     return side("a").join(side("b"), ["ds", "band"]).where(test).select("ds", F.col("apage").alias("page"), F.col("bpage").alias("neighbour")).distinct()
 
 
-def crawl_query(index: Pages, links: DataFrame, box: Box, datasets: list[int], rounds: int = 1000) -> DataFrame:
-    """One seed page in range (a dataset), then neighbours in range until nothing new turns up.
+def _reach(p: str, dims: int) -> list[Column]:
+    """What a page stands for in a crawl: its tile and its objects' box together."""
+    lo = [F.least(f"tlo{a}", f"min{a}").alias(f"{p}lo{a}") for a in range(dims)]
+    return lo + [F.greatest(f"thi{a}", f"max{a}").alias(f"{p}hi{a}") for a in range(dims)]
+
+
+def crawl_links(index: Pages, bands: int | None = None) -> DataFrame:
+    """page, neighbour and the neighbour's reach, for pages (of one dataset, or of all) whose reaches touch.
+
+    Tiles cover space, so the pages that any box meets are connected by these links. Pages are joined on the cells of a
+    coarse raster of the data's box that they cover, as many a axis as the packing has slabs.
+    """
+    d = index.dims
+    edges = index.pages.agg(*(F.min(f"min{a}").alias(f"l{a}") for a in range(d)), *(F.max(f"max{a}").alias(f"h{a}") for a in range(d)), F.count("*").alias("n")).first()
+    if not edges["n"]:
+        return index.pages.select("page", F.col("page").alias("neighbour"), *_reach("n", d))
+    s = bands or max(1, round((edges["n"] / (index.pages.select("ds").distinct().count() if index.per_dataset else 1)) ** (1 / d)))
+    own = [F.col("ds") if index.per_dataset else F.lit(0).alias("ds")]
+
+    def side(p: str) -> DataFrame:
+        rows = index.pages.select(F.col("page").alias(f"{p}page"), *own, *_reach(p, d))
+        for a in range(d):
+            width = max((edges[f"h{a}"] - edges[f"l{a}"]) / s, 1e-12)
+            at = lambda c: F.floor((F.greatest(F.lit(edges[f"l{a}"]), F.least(F.lit(edges[f"h{a}"]), F.col(c))) - edges[f"l{a}"]) / width)  # noqa: B023, E731
+            rows = rows.withColumn(f"band{a}", F.explode(F.sequence(at(f"{p}lo{a}"), at(f"{p}hi{a}"))))
+        return rows
+
+    test = F.col("apage") != F.col("bpage")
+    for a in range(d):
+        test = test & (F.col(f"alo{a}") <= F.col(f"bhi{a}")) & (F.col(f"blo{a}") <= F.col(f"ahi{a}"))
+    met = side("a").join(side("b"), ["ds", *(f"band{a}" for a in range(d))]).where(test)
+    reach = [F.col(f"b{e}{a}").alias(f"n{e}{a}") for e in ("lo", "hi") for a in range(d)]
+    return met.select(F.col("apage").alias("page"), F.col("bpage").alias("neighbour"), *reach).distinct()
+
 
-    Pages in range that no link reaches (the packing leaves gaps between pages) are seeds of further crawls, so that the
-    answer is whole; ``rounds`` only guards against a broken link table.
+def crawled(index: Pages, links: DataFrame, box: Box, datasets: list[int], folder: str, rounds: int = 10_000) -> tuple[DataFrame, int]:
+    """The pages (page, round) that a crawl visits, and its rounds. Seed: the page a dataset whose tile holds the box's centre;
+    then, round by round, linked pages whose reach meets the box. Each round's new pages are a small table of its own.
     """
-    hit = pages_hit(index, box, datasets)
-    own = hit.select("page", F.col("ds") if index.per_dataset else F.lit(0).alias("ds")).collect()  # the answer's pages
-    inside_ = {r["page"] for r in own}
-    near: dict[str, list[str]] = {}
-    if inside_:
-        found = links.join(F.broadcast(hit.select("page")), "page", "left_semi").select("page", "neighbour").collect()
-        for r in found:
-            near.setdefault(r["page"], []).append(r["neighbour"])
-    seen: set[str] = set()
-    for seed in sorted(inside_):
-        frontier = [seed] if seed not in seen else []
-        for _ in range(rounds):
-            seen.update(frontier)
-            frontier = sorted({n for p in frontier for n in near.get(p, []) if n in inside_} - seen)
-            if not frontier:
-                break
-    pages = index.pages.where(F.col("page").isin(sorted(seen))).select("page")
+    d, spark = index.dims, index.rows.sparkSession
+    middle = [(lo + hi) / 2 for lo, hi in zip(box.lo, box.hi, strict=True)]
+    seed = F.col("ds").isin(datasets) if index.per_dataset else F.lit(True)
+    for a, x in enumerate(middle):
+        seed = seed & (F.col(f"tlo{a}") < x) & (F.col(f"thi{a}") >= x)
+    base = f"{folder}/crawl-{uuid.uuid4().hex}"
+    index.pages.where(seed).select("page").write.parquet(f"{base}/round=0")
+    schema, met = "page string, round int", _meets_box(box, d, "nlo", "nhi")
+    for k in range(1, rounds):
+        seen = spark.read.schema(schema).parquet(base)
+        near = links.where(met).join(seen.where(F.col("round") == k - 1), "page", "left_semi").select(F.col("neighbour").alias("page")).distinct()
+        near.join(seen, "page", "left_anti").write.parquet(f"{base}/round={k}")
+        if spark.read.parquet(f"{base}/round={k}").isEmpty():
+            break
+    return spark.read.schema(schema).parquet(base), k
+
+
+def crawl_query(index: Pages, links: DataFrame, box: Box, datasets: list[int], folder: str | None = None) -> DataFrame:
+    """The objects of the pages that the crawl reaches and whose boxes meet the query's."""
+    reached, _ = crawled(index, links, box, datasets, folder or shared_folder(index.rows.sparkSession))
+    pages = pages_hit(index, box, datasets).join(reached, "page", "left_semi").select("page")
     return index.rows.join(pages, "page", "left_semi").where(F.col("ds").isin(datasets) & intersects(box)).drop("page")
 
 

@@ -26,8 +26,7 @@ def worthwhile(count: int, size: int, cells: float, objects: int, open_cost: flo
 
 def mergeable(leaves: dict[int, dict[Cell, object]], mask: int, cells: Iterable[Cell]) -> list[Cell]:
     """Cells that are leaves of the same level in every member."""
-    own = [leaves.get(d, {}) for d in members(mask)]
-    return sorted(c for c in set(cells) if all(c in x for x in own))
+    return sorted(set(cells).intersection(*(leaves.get(d, {}).keys() for d in members(mask))))
 
 
 def victims(files: dict[int, tuple[int, int]], budget: int) -> list[int]:

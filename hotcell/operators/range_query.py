@@ -7,8 +7,8 @@ from pyspark.sql import functions as F
 
 from ..functions.geometry import Box, Scheme, centre_within, inside, intersects
 
-#: Rows of a query table up to which it is broadcast in a batch join (its size is the caller's, not the data's).
-BROADCAST_QUERIES = 100_000
+#: Query cells up to which a batch join broadcasts them; their number is counted, boxes times the cells they meet.
+BROADCAST_CELLS = 100_000
 
 
 def scan_range(objects: DataFrame, box: Box, datasets: list[int], mode: str = "intersects") -> DataFrame:
@@ -91,11 +91,11 @@ def query_cells(queries: DataFrame, extent: tuple[float, ...], scheme: Scheme, l
 def range_batch(objects: DataFrame, queries: DataFrame, extent: tuple[float, ...], scheme: Scheme, level: int) -> DataFrame:
     """All answers of a query table in one job: queries exploded to cells, an equi-join on (ds, cell), the box decides.
 
-    A range condition would be a nested loop; the equi-join is a hash join. The query side is broadcast only while its
+    A range condition would be a nested loop; the equi-join is a hash join. The query cells are broadcast only while their
     counted rows are few; beyond that the join exchanges both sides by (ds, cell).
     """
     cells = query_cells(queries, extent, scheme, level)
-    if queries.count() <= BROADCAST_QUERIES // 64:
+    if cells.count() <= BROADCAST_CELLS:
         cells = F.broadcast(cells)
     return assign_centre(objects, scheme, level).join(cells, ["ds", "cell"]).where(_hits(scheme.dims)).drop("cell", *(f"{p}{a}" for p in ("lo", "hi") for a in range(scheme.dims)))
 

@@ -7,14 +7,10 @@ number of jobs depends on the depth, not on the number of queries. Merging is of
 
 from __future__ import annotations
 
-import math
-
-import pandas as pd
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.geometry import Scheme
-from ..functions.masks import members
 
 
 def occupied(objects: DataFrame, scheme: Scheme, level: int) -> DataFrame:
@@ -77,6 +73,31 @@ def leaves_after(timeline: DataFrame, seq: int) -> DataFrame:
     return timeline.where(alive).select("ds", "level", "cell", "n_obj")
 
 
+def all_leaves(timeline: DataFrame, scheme: Scheme, seq: int) -> DataFrame:
+    """ds, level, cell, n_obj of every leaf once query ``seq`` has been processed, empty ones among them.
+
+    The leaves are the cells of the first level of each touched dataset and the children of split cells, but for those
+    that split themselves; an empty cell never splits.
+    """
+    first = timeline.where(F.col("born_seq") <= seq).select("ds").distinct().select("ds", F.lit(1).alias("level"), F.explode(F.sequence(F.lit(0).cast("long"), F.lit(scheme.ppl - 1).cast("long"))).alias("cell"))
+    split = timeline.where(F.col("split_seq") <= seq).select("ds", "level", "cell")
+    children = split.select("ds", (F.col("level") + 1).alias("level"), "cell", F.explode(F.sequence(F.lit(0), F.lit(scheme.ppl - 1))).alias("part"))
+    made, k = None, scheme.splits
+    for level in range(2, 9):
+        side, cell = k ** (level - 1), F.lit(0).cast("long")
+        for a in range(scheme.dims):
+            up = F.floor(F.col("cell") / side ** (scheme.dims - 1 - a)).cast("long") % side
+            own = F.floor(F.col("part") / k ** (scheme.dims - 1 - a)).cast("long") % k
+            cell = cell * (side * k) + up * k + own
+        part = children.where(F.col("level") == level).select("ds", "level", cell.alias("cell"))
+        made = part if made is None else made.unionByName(part)
+        if k ** (level * scheme.dims) > 2**40:
+            break
+    known = timeline.where(F.col("born_seq") <= seq).select("ds", "level", "cell", "n_obj")
+    alive = first.unionByName(made).join(split, ["ds", "level", "cell"], "left_anti")
+    return alive.join(known, ["ds", "level", "cell"], "left").withColumn("n_obj", F.coalesce("n_obj", F.lit(0).cast("long")))
+
+
 def hits(timeline: DataFrame, queries: DataFrame, extent: DataFrame, scheme: Scheme, depth: int) -> DataFrame:
     """seq, ds, level, cell, n_obj of the leaves each query reads (after its own splits)."""
     windows, out = _windows(queries, extent, scheme), None
@@ -100,22 +121,14 @@ def merge_timeline(all_hits: DataFrame, queries: DataFrame, mt: int = 2, min_siz
     """(mask, level, cell, merged_seq): when each cell enters its combination's file, without a budget and with leaves
     that no longer split; a cell counts once every member has retrieved it at that level.
 
-    The state machine of a combination is its ordered hits; they are grouped by combination and cell, which bounds a group
-    by the queries of that cell.
+    ``all_hits`` may leave empty cells out; a member without objects there then keeps the cell from being merged.
     """
     own = all_hits.join(queries.select("seq", "mask"), "seq")
-    trigger = queries.groupBy("mask").agg(F.sort_array(F.collect_list("seq")).alias("s")).where((F.bit_count("mask") >= min_size) & (F.size("s") > mt)).select("mask", F.get("s", F.lit(mt)).alias("trigger_seq"))
-    rows = own.join(trigger, "mask").select("mask", "level", "cell", "seq", "ds", "trigger_seq")
-
-    def first(group: pd.DataFrame) -> pd.DataFrame:
-        size = len(members(int(group["mask"].iloc[0])))
-        whole = group.groupby("seq")["ds"].nunique()
-        at = whole[whole == size].index
-        if not len(at):
-            return group.iloc[:0][["mask", "level", "cell"]].assign(merged_seq=pd.Series([], dtype="int64"))
-        return pd.DataFrame({"mask": [group["mask"].iloc[0]], "level": [group["level"].iloc[0]], "cell": [group["cell"].iloc[0]], "merged_seq": [max(int(at.min()), int(group["trigger_seq"].iloc[0]))]})
-
-    return rows.groupBy("mask", "level", "cell").applyInPandas(first, "mask long, level int, cell long, merged_seq long")
+    nth = F.row_number().over(Window.partitionBy("mask").orderBy("seq"))
+    trigger = queries.where(F.bit_count("mask") >= min_size).withColumn("nth", nth).where(F.col("nth") == mt + 1).select("mask", F.col("seq").alias("trigger_seq"))
+    whole = own.groupBy("mask", "level", "cell", "seq").agg(F.count_distinct("ds").alias("held")).where(F.col("held") == F.bit_count("mask"))
+    first = whole.groupBy("mask", "level", "cell").agg(F.min("seq").alias("seq"))
+    return first.join(trigger, "mask").select("mask", "level", "cell", F.greatest("seq", "trigger_seq").alias("merged_seq"))
 
 
 def timeline_sql(objects: str, values: str, scheme: Scheme, rt: float, depth: int) -> str:
@@ -152,6 +165,17 @@ def timeline_sql(objects: str, values: str, scheme: Scheme, rt: float, depth: in
     return f"WITH {', '.join(parts)}, timeline AS ({union})"
 
 
-def depth_for(volume: float, rt: float, ppl: int) -> int:
-    """Levels that a query volume can bring about."""
-    return max(1, math.ceil(math.log(1 / (volume * rt)) / math.log(ppl)) + 1) if volume > 0 else 8
+def leaves_sql(scheme: Scheme, depth: int, seq: int) -> str:
+    """All leaves after a query, empty ones among them, as SQL over the tables of ``timeline_sql``."""
+    d, k = scheme.dims, scheme.splits
+    packed = lambda level: " + ".join(f"j{a} * {(k**level) ** (d - 1 - a)}" for a in range(d))
+    js = ", ".join(f"j{a}" for a in range(d))
+    digits = ", ".join(f"range({k}) r{a}(x{a})" for a in range(d))
+    parts = []
+    for level in range(1, depth + 1):
+        if level == 1:
+            cells = f"SELECT f.ds, {', '.join(f'x{a} AS j{a}' for a in range(d))} FROM (SELECT DISTINCT ds FROM t1 WHERE born_seq <= {seq}) f, {digits}"
+        else:
+            cells = f"SELECT t.ds, {', '.join(f't.j{a} * {k} + x{a} AS j{a}' for a in range(d))} FROM t{level - 1} t, {digits} WHERE t.split_seq <= {seq}"
+        parts.append(f"SELECT c.ds, {level} AS level, CAST({packed(level).replace('j', 'c.j')} AS BIGINT) AS cell, coalesce(t.n_obj, 0) AS n_obj FROM ({cells}) c LEFT JOIN t{level} t USING (ds, {js}) WHERE t.split_seq IS NULL OR t.split_seq > {seq}")
+    return " UNION ALL ".join(parts)

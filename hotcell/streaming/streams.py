@@ -19,6 +19,7 @@ from ..functions.masks import members
 from ..operators.merger import should_merge
 from ..operators.range_query import query_cells
 from ..plans.engine import Engine
+from ..plans.workload import STREAMS
 from ..sources.store import shared_folder
 
 
@@ -38,13 +39,13 @@ def with_event_time(events: DataFrame, delay: str = "1 hour") -> DataFrame:
     return events.withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", delay)
 
 
-def drain(stream: DataFrame, mode: str = "append", name: str = "stream", write: Callable[[DataFrame, int], None] | None = None) -> DataFrame:
+def drain(stream: DataFrame, mode: str = "append", name: str = "stream", write: Callable[[DataFrame, int], None] | None = None, base: str | None = None) -> DataFrame:
     """Runs a stream over all that is there and returns its result, written below the shared folder.
 
     In complete mode the table is the last batch's; in append and update mode the batches are kept side by side.
     """
     spark = stream.sparkSession
-    base = f"{shared_folder(spark)}/{name}-{uuid.uuid4().hex}"
+    base = base or f"{shared_folder(spark)}/{name}-{uuid.uuid4().hex}"
 
     def put(batch: DataFrame, batch_id: int) -> None:
         if mode == "complete":
@@ -75,12 +76,37 @@ def user_sessions(events: DataFrame, gap: str = "30 minutes") -> DataFrame:
     return events.groupBy("user_id", F.session_window("ts", gap).alias("w")).agg(F.count("*").alias("n"))
 
 
-def standing_ranges(objects: DataFrame, boxes: DataFrame, scheme: Scheme, level: int) -> DataFrame:
-    """Objects of a stream that fall into standing boxes: an equi-join on cells with a static table, then the box."""
-    cells = query_cells(boxes, (0.0,) * scheme.dims, scheme, level)
+def rate_queries(spark: SparkSession, scheme: Scheme, volume: float, datasets: int, rows: int = 100) -> DataFrame:
+    """Query boxes made from a rate source, ``rows`` a batch: uniform centres, all datasets; columns as ``query_stream``."""
+    side, u = volume ** (1 / scheme.dims), scheme.universe
+    ticks = spark.readStream.format("rate-micro-batch").option("rowsPerBatch", rows).load().withColumn("seq", F.col("value") + 1)
+    lows, highs = [], []
+    for a in range(scheme.dims):
+        v = F.col("seq") * F.lit(STREAMS[f"x{a}"])
+        at = F.greatest(F.lit(side / 2), F.least(F.lit(1 - side / 2), v - F.floor(v)))
+        lows.append((F.lit(float(u.lo[a])) + (at - side / 2) * float(u.hi[a] - u.lo[a])).alias(f"lo{a}"))
+        highs.append((F.lit(float(u.lo[a])) + (at + side / 2) * float(u.hi[a] - u.lo[a])).alias(f"hi{a}"))
+    return ticks.select("seq", *lows, *highs, F.lit((1 << datasets) - 1).cast("long").alias("mask"), F.array(*map(F.lit, range(datasets))).alias("combo"))
+
+
+def to_memory(stream: DataFrame, name: str, mode: str = "complete") -> DataFrame:
+    """Runs a small stream to its end into the memory sink; for inspection, since the table lives on the driver."""
+    q = stream.writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True).start()
+    q.awaitTermination()
+    return stream.sparkSession.table(name)
+
+
+def standing_ranges(objects: DataFrame, boxes: DataFrame, scheme: Scheme, level: int, extent: tuple[float, ...] | None = None) -> DataFrame:
+    """Objects of a stream that meet standing boxes: an equi-join on cells with a static table, then the boxes.
+
+    ``extent`` is the largest half-extent that an object may have on each axis (none: points); the boxes' windows are
+    widened by it, and the objects' own h0.. decide. Objects that exceed it are not promised.
+    """
+    cells = query_cells(boxes, extent or (0.0,) * scheme.dims, scheme, level)
     within = F.lit(True)
     for a in range(scheme.dims):
-        within = within & F.col(f"c{a}").between(F.col(f"lo{a}"), F.col(f"hi{a}"))
+        half = F.col(f"h{a}") if f"h{a}" in objects.columns else F.lit(0.0)
+        within = within & (F.col(f"c{a}") - half <= F.col(f"hi{a}")) & (F.col(f"c{a}") + half >= F.col(f"lo{a}"))
     placed = objects.withColumn("cell", scheme.cell_column(level, scheme.place_columns()))
     return placed.join(cells, ["ds", "cell"]).where(within).drop("cell", *(f"{p}{a}" for p in ("lo", "hi") for a in range(scheme.dims)))
 
@@ -112,23 +138,35 @@ def merge_orders(queries: DataFrame, mt: int = 2, min_size: int = 3) -> DataFram
     return queries.groupBy("mask").applyInPandasWithState(step, "mask long, seq long", "count long, fired boolean", "append", GroupStateTimeout.NoTimeout)
 
 
-def drive(queries: DataFrame, engine: Engine, answers: str) -> None:
+def drive(queries: DataFrame, engine: Engine, answers: str, base: str | None = None) -> None:
     """A query stream drives the engine: each batch is folded in order of seq, its answers are written under its id.
 
-    A batch that comes again after a failure finds its queries already counted (seq <= engine.seq) and only rewrites
-    their answers from the committed state.
+    After a batch's answers the catalog is committed together with the batch's id. A batch that comes again after a
+    failure is folded from the committed catalog: one whose id is committed is answered without being counted again, and
+    of one that failed half-way nothing has been counted. ``base`` is the folder of the stream's progress, to go on from
+    after a restart with an engine over the same store; without it a stream starts anew.
     """
     dims = engine.scheme.dims
+    if not (base and engine.reload()):
+        engine.batch = -1
+        engine.commit()
 
     def fold(batch: DataFrame, batch_id: int) -> None:
-        out = None
+        engine.reload()
+        known = batch_id <= engine.batch
+        steps, out = [], None
         # the queries of one batch are metadata: boxes and ids, bounded by the trigger's file limit
         for r in batch.orderBy("seq").collect():
             box = Box(tuple(r[f"lo{a}"] for a in range(dims)), tuple(r[f"hi{a}"] for a in range(dims)))
-            step = engine.range_query(box, list(r["combo"]), seq=max(engine.seq, r["seq"]))
-            one = step.answers.withColumn("seq", F.lit(r["seq"]).cast("long"))
+            steps.append(engine.peek(box, r["combo"]) if known else engine.range_query(box, r["combo"], seq=max(engine.seq + 1, r["seq"])))
+            one = steps[-1].answers.withColumn("seq", F.lit(r["seq"]).cast("long"))
             out = one if out is None else out.unionByName(one)
         if out is not None:
             out.write.mode("overwrite").parquet(f"{answers}/batch={batch_id}")
+        if not known:
+            engine.batch = batch_id
+            engine.commit()
+        for s in steps:
+            s.close()
 
-    drain(queries, write=fold, name="drive")
+    drain(queries, write=fold, name="drive", base=base)
