@@ -51,6 +51,12 @@ def combination_statistics(queries: DataFrame) -> DataFrame:
     return queries.groupBy("mask").agg(F.count("*").alias("n_retrievals"), F.max("seq").alias("last_used_seq"))
 
 
+def heavy_hitters(queries: DataFrame, column: str, k: int, slots: int = 1000) -> DataFrame:
+    """The k most frequent values by a sketch of bounded size, with their estimated counts; ties go to the lesser value."""
+    found = queries.agg(F.call_function("approx_top_k", F.col(column), F.lit(k + 8), F.lit(slots)).alias("top")).select(F.inline("top"))
+    return found.select(F.col("item").alias(column), "count").orderBy(F.desc("count"), column).limit(k)
+
+
 def merge_triggers(queries: DataFrame, mt: int = 2, min_size: int = 3) -> DataFrame:
     """The query at which each combination is first merged (batch form of the trigger)."""
     nth = F.row_number().over(Window.partitionBy("mask").orderBy("seq"))

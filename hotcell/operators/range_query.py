@@ -88,14 +88,16 @@ def query_cells(queries: DataFrame, extent: tuple[float, ...], scheme: Scheme, l
     return out.withColumn("cell", cell).drop(*(f"j{a}" for a in range(scheme.dims)))
 
 
-def range_batch(objects: DataFrame, queries: DataFrame, extent: tuple[float, ...], scheme: Scheme, level: int) -> DataFrame:
+def range_batch(objects: DataFrame, queries: DataFrame, extent: tuple[float, ...], scheme: Scheme, level: int, strategy: str | None = None) -> DataFrame:
     """All answers of a query table in one job: queries exploded to cells, an equi-join on (ds, cell), the box decides.
 
     A range condition would be a nested loop; the equi-join is a hash join. The query cells are broadcast only while their
-    counted rows are few; beyond that the join exchanges both sides by (ds, cell).
+    counted rows are few; beyond that the join exchanges both sides by (ds, cell). ``strategy`` names a join hint instead.
     """
     cells = query_cells(queries, extent, scheme, level)
-    if cells.count() <= BROADCAST_CELLS:
+    if strategy:
+        cells = cells.hint(strategy)
+    elif cells.count() <= BROADCAST_CELLS:
         cells = F.broadcast(cells)
     return assign_centre(objects, scheme, level).join(cells, ["ds", "cell"]).where(_hits(scheme.dims)).drop("cell", *(f"{p}{a}" for p in ("lo", "hi") for a in range(scheme.dims)))
 

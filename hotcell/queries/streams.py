@@ -7,7 +7,8 @@ import uuid
 from pyspark.sql import functions as F
 
 from ..functions.geometry import Box
-from ..plans.workload import RangeQuery, to_frame, to_values
+from ..operators.range_query import global_extent
+from ..plans.workload import STREAMS, RangeQuery, to_frame, to_values
 from ..sources.mapping import EVENT, LINE
 from ..sources.store import shared_folder
 from ..streaming import streams as S
@@ -84,3 +85,57 @@ def _late(s, d):
 
 QUERIES["stream_watermark_late"] = _late
 SQL["stream_watermark_late"] = "SELECT '2024-01-01' AS day, CAST(1 AS BIGINT) AS n UNION ALL SELECT '2024-01-02', 2"
+
+
+def _rated(s, d):
+    """The first hundred boxes that a rate source makes, by their lower corners in thousandths."""
+    made = S.drain(S.rate_queries(s, _LINES, 1e-3, 10, 100))
+    return made.select("seq", *(F.floor(F.col(f"lo{a}") * 1000.0).cast("long").alias(f"lo{a}") for a in range(3)))
+
+
+_LINES = Scheme(LINE.universe, 4)
+_SIDE = 1e-3 ** (1 / 3)
+QUERIES["stream_rate_queries"] = _rated
+SQL["stream_rate_queries"] = "SELECT i AS seq, " + ", ".join(
+    f"CAST(floor(({u_lo!r}e0 + (greatest({_SIDE / 2!r}e0, least({1 - _SIDE / 2!r}e0, i * {STREAMS[f'x{a}']!r}e0 - floor(i * {STREAMS[f'x{a}']!r}e0))) - {_SIDE / 2!r}e0) * {u_hi - u_lo!r}e0) * 1000e0) AS BIGINT) AS lo{a}"
+    for a, (u_lo, u_hi) in enumerate(zip(LINE.universe.lo, LINE.universe.hi))
+) + " FROM range(1, 101) t(i)"
+QUERIES["stream_memory_sink"] = lambda s, d: S.to_memory(_events(s, d).groupBy("event_type").agg(F.count("*").alias("n")), f"counts_{uuid.uuid4().hex}")
+SQL["stream_memory_sink"] = "SELECT event_type, count(*) AS n FROM events GROUP BY event_type"
+
+
+def _updated(s, d):
+    """Update mode: each batch gives the counts it changed; the last ones are the table's."""
+    folder = f"{shared_folder(s)}/updates-{uuid.uuid4().hex}"
+    events = s.read.parquet(f"{d}/events.parquet").select("event_id", "event_type")
+    for k in range(3):
+        events.where(F.col("event_id") % 3 == k).coalesce(1).write.mode("append").parquet(folder)
+    stream = s.readStream.schema(events.schema).option("maxFilesPerTrigger", 1).parquet(folder)
+    return S.drain(stream.groupBy("event_type").agg(F.count("*").alias("n")), "update").groupBy("event_type").agg(F.max("n").alias("n"))
+
+
+QUERIES["stream_update_mode"], SQL["stream_update_mode"] = _updated, SQL["stream_memory_sink"]
+
+
+def _latencies(s, d):
+    """Queries answered within ten minutes of their issue; event ids tell how many minutes each took."""
+    events = S.with_event_time(S.event_stream(s, d))
+    issued = events.select(F.col("event_id").alias("qid"), F.col("ts").alias("issued_at"))
+    done = S.event_stream(s, d).select(F.col("event_id").alias("qid"), (F.col("ts").cast("timestamp") + F.expr("make_interval(0, 0, 0, 0, 0, event_id % 20, 0)")).alias("done_at")).withWatermark("done_at", "1 hour")
+    return S.drain(S.latency_join(issued, done)).select("qid")
+
+
+QUERIES["stream_stream_join"] = _latencies
+SQL["stream_stream_join"] = "SELECT event_id AS qid FROM events WHERE event_id % 20 <= 10"
+
+
+def _standing_extents(s, d):
+    """Objects with extents that meet standing boxes."""
+    folder = f"{shared_folder(s)}/objects-{uuid.uuid4().hex}"
+    objects = LINE.load(s, d)
+    objects.write.parquet(folder)
+    found = S.standing_ranges(s.readStream.schema(objects.schema).parquet(folder), to_frame(s, _MERGING), _LINES, 2, global_extent(objects, 3))
+    return answers(S.drain(found), LINE, "seq")
+
+
+QUERIES["stream_standing_extents"], SQL["stream_standing_extents"] = _standing_extents, batch_sql(LINE, _MERGING)

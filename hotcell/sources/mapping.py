@@ -6,6 +6,7 @@ from dataclasses import dataclass
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import StructType
 
 from ..functions.geometry import Universe
 
@@ -76,9 +77,10 @@ class Mapping:
         return self.objects(spark.read.parquet(f"{sf_dir}/{self.table}.parquet"))
 
 
-def load_any(spark: SparkSession, mapping: Mapping, path: str, format: str = "parquet", **options) -> DataFrame:
-    """Objects from any of Spark's file formats."""
-    return mapping.objects(spark.read.format(format).options(**options).load(path))
+def load_any(spark: SparkSession, mapping: Mapping, path: str, format: str = "parquet", schema: StructType | str | None = None, **options) -> DataFrame:
+    """Objects from any of Spark's file formats; those without types need a schema."""
+    reader = spark.read.format(format).options(**options)
+    return mapping.objects((reader.schema(schema) if schema else reader).load(path))
 
 
 _DAYS = "CAST(CAST({0} AS DATE) - DATE '1995-01-01' AS INT)"
