@@ -27,6 +27,8 @@ PASSAGE, GRAM = 50, 25
 #: Odd bases of the rolling digests, and the entries of a worker's word memory.
 BASES = (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F)
 MEMORY = 200_000
+#: Tasks that the places of one suffix are dealt to.
+DEALS = 8
 
 
 class Hasher:
@@ -136,7 +138,9 @@ def repeated_passages(docs: DataFrame, passage: int = PASSAGE, gram: int = GRAM)
     again = marked.groupBy("g").agg(F.min("t").alias("a"), F.max("t").alias("b"), F.max("times").alias("n")).where("a <> b or n > 1").select("g")
     copies = keyed.select("doc_id", "t", "u", "len").groupBy("t", "u", "len").agg(F.count("*").alias("n"), F.min("doc_id").alias("rep"))
     first = copies.select("t", F.col("rep").alias("doc_id")).distinct()
-    places = marked.join(again, "g").groupBy("doc_id", "t").agg(F.collect_set("place").alias("places"))
+    # a very frequent suffix meets its entry in several tasks
+    again = again.withColumn("deal", F.explode(F.sequence(F.lit(0), F.lit(DEALS - 1))))
+    places = marked.withColumn("deal", F.pmod(F.xxhash64("t", "place"), F.lit(DEALS)).cast("int")).join(again, ["g", "deal"]).groupBy("doc_id", "t").agg(F.collect_set("place").alias("places"))
     places = places.join(first, (places.t == first.t) & places.doc_id.eqNullSafe(first.doc_id), "left_semi")
     anchored = keyed.join(places.withColumnRenamed("t", "pt").withColumnRenamed("doc_id", "pd"), (F.col("t") == F.col("pt")) & F.col("doc_id").eqNullSafe(F.col("pd"))).select("doc_id", "t", "text", "places")
     windows, _ = written(extended(anchored, passage, gram), "passages")
