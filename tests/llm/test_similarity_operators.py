@@ -146,11 +146,18 @@ def test_op4_brute_force(spark):
     comp = components_of(len(rows), pairs)
     least = {c: min((rows[i][0] for i in range(len(rows)) if comp[i] == c and rows[i][0] is not None), default=None) for c in set(comp)}
     want = sorted(((r[0], degree[i], least[comp[i]], r[0] == least[comp[i]]) for i, r in enumerate(rows)), key=repr)
-    docs = spark.createDataFrame(rows, "vec_id long, embedding array<float>, label int")
+    docs = spark.createDataFrame(rows, "vec_id long, embedding array<float>, label int").selectExpr("*", "1 AS node", "'x' AS e", "2 AS a")
     assert sorted(map(tuple, embeddings.near_vectors(docs, 0.98, tile=8).collect()), key=repr) == want
     assert embeddings.near_vectors(docs.where("false"), 0.98).count() == 0
 
 
+def test_op4_extreme_magnitudes(spark):
+    rows = [(1, [1e200, 2e200], 1), (2, [1e-200, 2e-200], 1), (3, [1.0, 2.0], 1), (4, [2.0, -1.0], 1), (5, [5e-324, 0.0], 1), (6, [1.0, 0.0], 1)]
+    docs = spark.createDataFrame(rows, "vec_id long, embedding array<double>, label int")
+    got = sorted(map(tuple, embeddings.near_vectors(docs, 0.98).collect()))
+    assert got == [(1, 2, 1, True), (2, 2, 1, False), (3, 2, 1, False), (4, 0, 4, True), (5, 1, 5, True), (6, 1, 5, False)]
+
+
 def test_op4_bounds_are_rigorous():
     rng = np.random.default_rng(6)
     u = rng.normal(size=(200, 24))
