@@ -307,3 +307,94 @@ def test_near_copies_tiles(spark):
     at = {r.c: k for k, r in enumerate(rows)}
     comp = lambda pairs: components_of(len(rows), [tuple(at[c] for c in p) for p in pairs])
     assert comp(part) == comp(want)
+
+
+ODD_DOCS = [(1, None), (2, ""), (None, "no id here"), (3, "tie tie tie"), (3, "tie tie tie"), (4, "word " * 30_000), (5, "\n\n")]
+
+
+def odd_tables(spark):
+    docs = frame(spark, ODD_DOCS).selectExpr("*", "7 AS row", "'own' AS __row", "1 AS component", "2 AS page")
+    return [docs, docs.where("false"), docs.where("text IS NULL")]
+
+
+@pytest.fixture(scope="module")
+def labels_dir(spark, sf, tmp_path_factory):
+    """A folder with the tables that the stages read beside the documents."""
+    path = tmp_path_factory.mktemp("tables")
+    for t in ("labels", "benchmark"):
+        spark.read.parquet(f"{sf}/{t}.parquet").write.parquet(f"{path}/{t}.parquet")
+    return str(path)
+
+
+def test_pipeline_stages_on_odd_tables(spark, labels_dir):
+    import corpus_pipeline as p
+
+    for docs in odd_tables(spark):
+        for name, stage in p.STAGES:
+            out = stage(spark, docs, labels_dir)
+            rows = out.count()
+            if name != "encoding":
+                assert out.columns == docs.columns
+            if name in ("toxicity", "line dedup", "decontamination", "encoding"):
+                assert rows == docs.count(), name
+        near = p.drop_near_copies(spark, docs, labels_dir)
+        assert near.count() == len({t or "" for _, t in ODD_DOCS if t is None or t.strip() or t == ""} - {None}) if docs.count() == len(ODD_DOCS) else near.count() <= 1
+
+
+def test_pipeline_rows_do_not_depend_on_the_splits(spark, sf, tmp_path):
+    """The same documents stay whether a table is read as one split a file or as many."""
+    import corpus_pipeline as p
+
+    rng = random.Random(8)
+    line = lambda n: " ".join("w%d" % rng.randrange(3000) for _ in range(n))
+    docs = [(i if i % 3 else None, line(60)) for i in range(120)]
+    docs += [(1000 + i, t + " more") for i, (_, t) in enumerate(docs[:40])]
+    frame(spark, docs).repartition(12).write.parquet(f"{tmp_path}/documents.parquet")
+    spark.createDataFrame([(0, docs[7][1]), (1, docs[50][1])], "item_id long, text string").write.parquet(f"{tmp_path}/benchmark.parquet")
+    size, seen = spark.conf.get("spark.sql.files.maxPartitionBytes"), []
+    for limit in ("100m", "2k"):
+        spark.conf.set("spark.sql.files.maxPartitionBytes", limit)
+        spark.conf.set("spark.sql.files.openCostInBytes", "1k")
+        try:
+            table = spark.read.parquet(f"{tmp_path}/documents.parquet")
+            kept = p.drop_contaminated(spark, p.drop_near_copies(spark, table, str(tmp_path)), str(tmp_path))
+            seen.append(sorted(r.text for r in kept.collect()))
+        finally:
+            spark.conf.set("spark.sql.files.maxPartitionBytes", size)
+            spark.conf.unset("spark.sql.files.openCostInBytes")
+    assert seen[0] == seen[1] and len(seen[0]) == 118
+
+
+@pytest.mark.parametrize("name", ["op1_byte_bpe", "op2_line_dedup", "op3_hilbert_shards", "op4_embedding_dedup", "op5_simhash", "op6_pii", "op7_toxicity", "op8_token_counts", "op9_repeated_passages", "op10_decontamination"])
+def test_registered_queries_give_their_columns(spark, sf, name):
+    from hotcell.llm.queries import QUERIES
+
+    columns = {
+        "op1_byte_bpe": "doc_id bigint, n_tokens bigint, ids_sha256 string, decoded_sha256 string",
+        "op3_hilbert_shards": "doc_id bigint, size bigint, text_crc32 bigint, law string, shard int, slot bigint, grown_shard int",
+        "op4_embedding_dedup": "vec_id bigint, n_links bigint, component_id bigint, kept boolean",
+        "op5_simhash": "doc_id bigint, fingerprint string, component_id bigint",
+        "op6_pii": "doc_id bigint, n_email bigint, n_ip bigint, n_card bigint, n_phone bigint, base_sha256 string, spans string",
+        "op7_toxicity": "doc_id bigint, held_out boolean, score double, predicted int",
+        "op8_token_counts": "doc_id bigint, n_bytes bigint, n_tokens bigint, over_limit boolean",
+        "op10_decontamination": "doc_id bigint, n_words bigint, n_hit bigint, n_items bigint, items_sha256 string, contaminated boolean",
+    }
+    out = QUERIES[name](spark, sf)
+    types = dict(out.dtypes)
+    for column in filter(None, columns.get(name, "").split(", ")):
+        key, kind = column.split(" ")
+        assert types[key] == kind
+    rows = out.collect()
+    source = "embeddings" if name == "op4_embedding_dedup" else "documents"
+    if name not in ("op9_repeated_passages",):
+        assert len(rows) == spark.read.parquet(f"{sf}/{source}.parquet").count()
+    if name == "op5_simhash":
+        assert all(re.fullmatch("[0-9a-f]{16}", r.fingerprint) for r in rows)
+    if name == "op7_toxicity":
+        import zlib
+
+        assert all(r.held_out == (zlib.crc32(str(r.doc_id).encode()) % 3 == 1) and 0 <= r.score <= 1 and r.predicted == int(r.score >= 0.7) for r in rows)
+    if name == "op3_hilbert_shards":
+        assert {r.law for r in rows} == {"rows"} and all(r.grown_shard is None for r in rows)
+    if name == "op4_embedding_dedup":
+        assert all(r.kept == (r.vec_id == r.component_id) for r in rows)
