@@ -24,7 +24,7 @@ from functools import reduce
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import table, written
+from .common import remove, table, written
 from .rarity import bucket, sketch
 
 #: Jaccard >= 4/5 means that 9 * overlap >= 4 * (both sizes).
@@ -170,12 +170,12 @@ def _verified(pairs: DataFrame, classes: DataFrame, docs: DataFrame) -> DataFram
     The words are fetched from their documents. Every class meets the nearest of its pairs first, by the parities, so
     that a group of near copies is settled by as many comparisons as it has classes; the others meet all of theirs.
     """
-    pairs, _ = written(pairs, "line-pairs")
+    pairs, pairs_at = written(pairs, "line-pairs")
     wanted = pairs.select(F.col("late").alias("d1")).unionByName(pairs.select(F.col("early").alias("d1"))).distinct()
     lines = classes.join(wanted, "d1").groupBy(F.col("first.doc").alias("doc"), F.col("first.th").alias("th")).agg(F.collect_list(F.struct("d1", "first.ln")).alias("wanted"))
     split = docs.select("doc", "th", F.split("text", "\n").alias("lines")).join(lines.hint("shuffle_hash"), ["doc", "th"])
     each = split.select("lines", F.explode("wanted").alias("c")).select("c.d1", F.get("lines", "c.ln").alias("line"))
-    sets, _ = written(each.dropDuplicates(["d1"]).select("d1", F.array_distinct(F.array_remove(F.split("line", " "), "")).alias("w")), "line-words")
+    sets, sets_at = written(each.dropDuplicates(["d1"]).select("d1", F.array_distinct(F.array_remove(F.split("line", " "), "")).alias("w")), "line-words")
 
     def alike(some: DataFrame) -> DataFrame:
         side = lambda end: sets.select(F.col("d1").alias(end), F.col("w").alias(f"{end}_w"))
@@ -186,7 +186,10 @@ def _verified(pairs: DataFrame, classes: DataFrame, docs: DataFrame) -> DataFram
     nearest = pairs.groupBy("late").agg(F.min(F.struct("far", "early")).alias("m")).select("late", "m.early")
     sure = alike(nearest)
     rest = pairs.select("late", "early").join(sure, "late", "left_anti").join(nearest, ["late", "early"], "left_anti")
-    return sure.unionByName(alike(rest))
+    both = sure.unionByName(alike(rest))
+    for path in (pairs_at, sets_at):
+        remove(docs.sparkSession, path)
+    return both
 
 
 def similar_earlier(lines: DataFrame, docs: DataFrame) -> tuple[DataFrame, DataFrame]:
@@ -197,15 +200,18 @@ def similar_earlier(lines: DataFrame, docs: DataFrame) -> tuple[DataFrame, DataF
     busy = _busy(fat)
     if busy is None:
         return classes, _verified(_enough(_counted(_met(keys))), classes, docs)
-    quiet, _ = written(_counted(_met(keys.join(busy, "k", "left_anti"))), "line-met")
-    tried, _ = written(_enough(quiet.unionByName(_counted(_neighbours(keys.join(busy, "k"))))), "line-tried")
+    quiet, quiet_at = written(_counted(_met(keys.join(busy, "k", "left_anti"))), "line-met")
+    tried, tried_at = written(_enough(quiet.unionByName(_counted(_neighbours(keys.join(busy, "k"))))), "line-tried")
     sure = _verified(tried, classes, docs)
     settled = sure.select(F.col("late").alias("d1"), F.lit(True).alias("settled"))
     marked = fat.join(settled, "d1", "left").withColumn("settled", F.coalesce("settled", F.lit(False)))
     unsettled = F.when(F.col("a.settled"), F.col("b.settled")).isNull()
     far = _counted(_met(_keys(marked, "settled").join(busy, "k", "left_semi"), unsettled))
-    rest = _enough(quiet.join(sure, "late", "left_anti").unionByName(far)).join(tried, ["late", "early"], "left_anti")
-    return classes, sure.unionByName(_verified(rest, classes, docs)).distinct()
+    rest = _enough(quiet.unionByName(far)).join(tried, ["late", "early"], "left_anti").join(sure, "late", "left_anti")
+    found = sure.unionByName(_verified(rest, classes, docs)).distinct()
+    for path in (quiet_at, tried_at):
+        remove(docs.sparkSession, path)
+    return classes, found
 
 
 def dedup_lines(docs: DataFrame) -> DataFrame:
