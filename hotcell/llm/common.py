@@ -37,6 +37,8 @@ def fresh_path(spark: SparkSession, name: str) -> str:
 
 
 _left: list[tuple[SparkSession, str]] = []
+#: Tables of finished pipeline stages' work, which the next stage removes.
+_stage: list[str] = []
 
 
 def remove(spark: SparkSession, path: str) -> None:
@@ -67,9 +69,22 @@ def written(df: DataFrame, name: str) -> tuple[DataFrame, str]:
     finally:
         spark.conf.set(CLEANUP, before)
     _left.append((spark, path))
+    _stage.append(path)
     return spark.read.schema(df.schema).parquet(path), path
 
 
+def begin_stage(docs: DataFrame) -> None:
+    """Removes the tables that earlier stages of a pipeline have written for themselves.
+
+    A stage's result is written before the next stage begins, so nothing reads them any more; tables that ``docs`` is
+    made of stay all the same.
+    """
+    used = docs.inputFiles()
+    for path in [p for p in _stage if not any(p.rsplit("/", 1)[-1] in f for f in used)]:
+        _stage.remove(path)
+        remove(docs.sparkSession, path)
+
+
 def numbered(df: DataFrame, name: str) -> tuple[DataFrame, str]:
     """``df`` with a row number, written once, and the number's column, a name that ``df`` does not have.
 
