@@ -92,6 +92,19 @@ def workload(universe: Universe, n: int, datasets: int, m: int, distribution: st
     return [RangeQuery(i, universe.box(c, volume), tuple(members(ranked[rank_of(distribution, stream("combo", i), len(ranked))]))) for i, c in enumerate(at, 1)]
 
 
+#: The evaluation's workloads: distribution of combinations, of centres, and the number of cluster centres.
+PRESETS = {
+    "X1": ("zipf", "clustered", 10), "X2": ("heavy_hitter", "clustered", 10), "X3": ("self_similar", "clustered", 10), "X4": ("uniform", "uniform", 10),
+    "X5": ("self_similar", "clustered", 10), "X6": ("uniform", "uniform", 10), "X7": ("zipf", "clustered", 5),
+}
+
+
+def preset(universe: Universe, name: str, datasets: int, m: int = 5, n: int = 1000, volume: float = 1e-6) -> list[RangeQuery]:
+    """A named workload; the total-cost ones (X1 to X4) are run for every m."""
+    distribution, centres, clusters = PRESETS[name]
+    return workload(universe, n, datasets, m, distribution, volume, centres, clusters)
+
+
 def to_frame(spark: SparkSession, queries: list[RangeQuery]) -> DataFrame:
     """seq, lo0.., hi0.., mask and combo of a query list."""
     dims = len(queries[0].box.lo) if queries else 3

@@ -283,3 +283,82 @@ def test_the_cost_model_merges_only_what_pays(line):
             own.range_query(q.box, q.datasets)
         runs[on] = sum(r[6] for r in own.ledger.rows if r[5] == "objects_merged"), len(own.files)
     assert runs[True][1] != runs[False][1]
+
+
+def test_the_crawl_follows_its_links(spark, line, tmp_path):
+    from hotcell.operators import baselines as B
+
+    for per in (True, False):
+        index = B.str_build_by_quantiles(line, 16, 3, per)
+        links = B.crawl_links(index).cache()
+        box = Box((600.0, 30000.0, 10.0), (1900.0, 80000.0, 40.0))
+        want = {r.page for r in B.pages_hit(index, box, [0, 3]).collect()}
+        reached, rounds = B.crawled(index, links, box, [0, 3], str(tmp_path))
+        got = {r.page for r in reached.collect()}
+        seeds = {r.page for r in reached.where("round = 0").collect()}
+        assert want <= got and rounds > 1 and len(seeds) == (2 if per else 1)
+        cut, _ = B.crawled(index, links.where("page < neighbour"), box, [0, 3], str(tmp_path))
+        lost, _ = B.crawled(index, links.where("false"), box, [0, 3], str(tmp_path))
+        assert {r.page for r in lost.collect()} == seeds
+        assert {r.page for r in cut.collect()} < got  # broken links change the pages read
+        same(scan_range(line, box, [0, 3]), B.crawl_query(index, links, box, [0, 3], str(tmp_path)))
+        away = Box((9000.0, 0.0, 0.0), (9001.0, 1.0, 1.0))
+        assert B.crawl_query(index, links, away, [0, 3], str(tmp_path)).isEmpty()
+
+
+def test_the_tree_descends(spark, line):
+    from hotcell.operators import baselines as B
+
+    for per in (True, False):
+        tree = B.tree_build(B.str_build_by_quantiles(line, 16, 3, per), 8)
+        assert len(tree.levels) >= 2
+        found = B.tree_descent(tree, CENTRAL, [0, 4])
+        hit = {r.page for r in B.pages_hit(tree, CENTRAL, [0, 4]).collect()}
+        assert {r.node for r in found[-1].collect()} == hit
+        assert found[-1].count() < tree.levels[0].count()
+        same(scan_range(line, CENTRAL, [0, 4]), B.rtree_query(tree, CENTRAL, [0, 4]))
+
+
+def test_a_batch_that_comes_again_is_not_counted_twice(spark, line, tmp_path):
+    import shutil
+
+    from hotcell.streaming import streams as S
+
+    scheme = Scheme(LINE.universe, 2)
+    queries = [RangeQuery(k, shifted(k), (0, 1, 2)) for k in range(1, 4)]
+    folder, base, answers = (str(tmp_path / x) for x in ("queries", "progress", "answers"))
+    to_frame(spark, queries).coalesce(1).write.parquet(folder)
+    own = engine(spark, line, scheme, folder=str(tmp_path / "store"))
+    S.drive(S.query_stream(spark, folder), own, answers, base)
+    assert own.counts == {7: 3} and own.batch == 0
+    before = own.state()
+    shutil.rmtree(f"{base}/checkpoint/commits")  # the stream does not know that its batch ended
+    again = engine(spark, line, scheme, folder=str(tmp_path / "store"))
+    S.drive(S.query_stream(spark, folder), again, answers, base)
+    assert again.state() == before
+    found = spark.read.parquet(f"{answers}/batch=0")
+    for q in queries:
+        same(scan_range(line, q.box, list(q.datasets)), found.where(f"seq = {q.seq}").drop("seq"))
+
+
+def test_bucketed_tables_join_without_an_exchange_of_the_objects(spark, line):
+    from hotcell.operators.range_query import assign_centre
+
+    store, scheme = SegmentStore(spark, Scheme(LINE.universe, 4)), Scheme(LINE.universe, 4)
+    store.write_bucketed(assign_centre(line, scheme, 2), "bucketed_by_cell", 4)
+    try:
+        joined = spark.table("bucketed_by_cell").hint("merge").join(spark.table("bucketed_by_cell").groupBy("cell").count(), "cell")
+        plan = joined._jdf.queryExecution().executedPlan().toString()
+        assert "Exchange" not in plan and joined.count() == line.count()
+    finally:
+        spark.sql("DROP TABLE bucketed_by_cell")
+
+
+def test_named_workloads_cover_the_experiments():
+    from hotcell.plans.workload import PRESETS, preset
+
+    assert {"X1", "X2", "X3", "X4", "X5", "X6", "X7"} == set(PRESETS)
+    for name in PRESETS:
+        queries = preset(LINE.universe, name, 10, n=20)
+        assert len(queries) == 20 and all(len(q.datasets) == 5 for q in queries)
+        assert all(abs(LINE.universe.share(q.box) - 1e-6) < 1e-12 for q in queries)

@@ -35,19 +35,34 @@ def test_equals_duckdb(name, spark, sf, duck):
 def test_experiments_show_the_reported_directions(spark, sf):
     from pyspark.sql import functions as F
 
-    from hotcell.plans import experiments
+    from hotcell.plans import experiments, ledger
 
-    ledger = experiments.experiment(spark, "/root/testdata/sf0.01", "zipf", ms=(1, 5, 9), n=60).where("metric = 'cost'").cache()
-    total = {(r[0], r[1], r[2]): r[3] for r in ledger.groupBy("approach", "m", "phase").agg(F.sum("value")).collect()}
+    found = experiments.experiment(spark, "/root/testdata/sf0.01", "zipf", ms=(1, 5, 9), n=200).where("metric = 'cost'").cache()
+    total = {(r[0], r[1], r[2]): r[3] for r in found.groupBy("approach", "m", "phase").agg(F.sum("value")).collect()}
     for m in (1, 5, 9):
         build = {a: total[a, m, "build"] for a in experiments.APPROACHES if a != "adaptive"}
+        query = {a: total[a, m, "query"] for a in experiments.APPROACHES}
         assert build["crawl-1fE"] > build["rtree-1fE"] > build["grid-1fE"]  # the sophisticated indexes are dearer to build
-        assert total["crawl-Ain1", m, "query"] < total["rtree-Ain1", m, "query"]
-    assert total["grid-1fE", 9, "query"] > total["grid-1fE", 1, "query"]  # one index a dataset grows with m
-    first = ledger.where("approach = 'adaptive' AND m = 5").groupBy("seq").agg(F.sum("value").alias("v")).orderBy(F.desc("v")).first()
+        for tag in ("1fE", "Ain1"):
+            assert query[f"crawl-{tag}"] < query[f"rtree-{tag}"] < query[f"grid-{tag}"]  # and cheaper to query
+        assert query["adaptive"] < min(build[a] + query[a] for a in build)  # the lowest cost from raw data to the answers
+    assert all(total[f"{a}-1fE", 9, "query"] > total[f"{a}-1fE", 1, "query"] for a in ("grid", "rtree", "crawl"))  # one index a dataset grows with m
+    assert 1 < ledger.crossover(found, "crawl-1fE", "crawl-Ain1", "cost").first()["m"] <= 9
+    first = found.where("approach = 'adaptive' AND m = 5").groupBy("seq").agg(F.sum("value").alias("v")).orderBy(F.desc("v")).first()
     assert first["seq"] <= 5  # the first queries are the dearest
 
 
+def test_measured_runs_count_the_same_answers(spark, sf):
+    from pyspark.sql import functions as F
+
+    from hotcell.plans import experiments
+
+    found = experiments.measured(spark, sf, n=2, m=3, volume=1e-2, g=5)
+    answers = found.where("metric = 'answers'").groupBy("seq").agg(F.count_distinct("value").alias("d"), F.count("*").alias("n")).collect()
+    assert [(r.d, r.n) for r in answers] == [(1, 7)] * 2
+    assert found.where("metric = 'seconds' AND value > 0").count() == 7 * 3
+
+
 def test_experiments_are_registered_over_the_whole_workload(monkeypatch):
     from hotcell.plans import experiments
 
