@@ -26,7 +26,11 @@ def worthwhile(count: int, size: int, cells: float, objects: int, open_cost: flo
 
 def mergeable(leaves: dict[int, dict[Cell, object]], mask: int, cells: Iterable[Cell]) -> list[Cell]:
     """Cells that are leaves of the same level in every member."""
-    return sorted(set(cells).intersection(*(leaves.get(d, {}).keys() for d in members(mask))))
+    found = set(cells)
+    for d in members(mask):
+        own = leaves.get(d, {})
+        found = {c for c in found if c in own}
+    return sorted(found)
 
 
 def victims(files: dict[int, tuple[int, int]], budget: int) -> list[int]:
