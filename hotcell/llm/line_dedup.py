@@ -110,7 +110,7 @@ def _possible(n: Column, i: Column, sig: Column, m: Column, j: Column, other: Co
     return (DENOMINATOR * F.bit_count(sig.bitwiseXOR(other)) <= both) & length & (DENOMINATOR * room >= NUMERATOR * both)
 
 
-def _keys(classes: DataFrame, *more: str | Column) -> DataFrame:
+def _keys(classes: DataFrame, *more: str) -> DataFrame:
     """A row for each key of a class: k, the place i, the class c, its first line, and what the bounds need."""
     own = [F.col("d1").alias("c"), "n", "sig", *(F.col(f"first.{o}").alias(o) for o in ORDER), *more]
     alone = classes.select(F.posexplode("single").alias("i", "k"), *own)
@@ -203,10 +203,10 @@ def similar_earlier(lines: DataFrame, docs: DataFrame) -> tuple[DataFrame, DataF
     quiet, quiet_at = written(_counted(_met(keys.join(busy, "k", "left_anti"))), "line-met")
     tried, tried_at = written(_enough(quiet.unionByName(_counted(_neighbours(keys.join(busy, "k"))))), "line-tried")
     sure = _verified(tried, classes, docs)
-    settled = sure.select(F.col("late").alias("d1"), F.lit(True).alias("settled"))
-    marked = fat.join(settled, "d1", "left").withColumn("settled", F.coalesce("settled", F.lit(False)))
+    settled = sure.select(F.col("late").alias("c"), F.lit(True).alias("settled"))
+    holders = keys.join(busy, "k", "left_semi").join(settled, "c", "left").withColumn("settled", F.coalesce("settled", F.lit(False)))
     unsettled = F.when(F.col("a.settled"), F.col("b.settled")).isNull()
-    far = _counted(_met(_keys(marked, "settled").join(busy, "k", "left_semi"), unsettled))
+    far = _counted(_met(holders, unsettled))
     rest = _enough(quiet.unionByName(far)).join(tried, ["late", "early"], "left_anti").join(sure, "late", "left_anti")
     found = sure.unionByName(_verified(rest, classes, docs)).distinct()
     for path in (quiet_at, tried_at):

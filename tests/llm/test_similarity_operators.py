@@ -71,6 +71,16 @@ def test_op2_brute_force(spark, seed):
         assert got[i].text == (None if t is None else "\n".join(s for k, s in enumerate(t.split("\n")) if (i, k) not in gone))
 
 
+def test_op2_busy_keys_give_the_same(spark, monkeypatch):
+    docs = prose(1)
+    found = []
+    for most in (line_dedup.MOST, 2):
+        monkeypatch.setattr(line_dedup, "MOST", most)
+        monkeypatch.setattr(line_dedup, "LAGS", 2)
+        found.append(sorted((repr(r.doc_id), r.text or "", r.n_removed) for r in line_dedup.dedup_lines(frame(spark, docs)).collect()))
+    assert found[0] == found[1] and sum(r[2] for r in found[0]) > 20
+
+
 def test_op2_odd_tables(spark):
     empty = spark.createDataFrame([], SCHEMA)
     assert line_dedup.dedup_lines(empty).count() == 0
