@@ -390,5 +390,5 @@ QUERIES["experiment_per_query_uniform"] = _per_query("uniform", "uniform")
 QUERIES["experiment_merging_effect"] = lambda s, d: ledger.merge_gain(*(x[:2] if (x := experiments.merging_effect(s, d, **_RUN)) else ()), metric="cost")
 QUERIES["fig3_histogram"] = lambda s, d: EVENT.load(s, d).groupBy(F.floor(F.col("c1") / 100.0).cast("int").alias("x"), F.floor(F.col("c2") / 60.0).cast("int").alias("y")).agg(F.count("*").alias("n"))
 SQL["fig3_histogram"] = f"SELECT CAST(floor(c1 / 100e0) AS INTEGER) AS x, CAST(floor(c2 / 60e0) AS INTEGER) AS y, count(*) AS n FROM ({EVENT.duckdb()}) GROUP BY ALL"
-QUERIES["experiment_seconds"] = lambda s, d: experiments.measured(s, d).where("metric = 'seconds'").groupBy("approach", "phase").agg(F.sum("value").alias("seconds"))
+QUERIES["measured_seconds"] = lambda s, d: experiments.measured(s, d).where("metric = 'seconds'").groupBy("approach", "phase").agg(F.sum("value").alias("seconds"))
 QUERIES["run_controls"] = lambda s, d: experiments.controls(s)
