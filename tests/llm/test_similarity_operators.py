@@ -81,6 +81,23 @@ def test_op2_busy_keys_give_the_same(spark, monkeypatch):
     assert found[0] == found[1] and sum(r[2] for r in found[0]) > 20
 
 
+def test_op2_counted_keys_grow_with_the_classes_only(spark):
+    from pyspark.sql import functions as F
+
+    docs = frame(spark, prose(1)).selectExpr("doc_id AS doc", "xxhash64(text) AS th", "text")
+    for copies in (1, 50):  # copies make every word frequent, but they are no more classes
+        lines = line_dedup.keyed_lines(docs.crossJoin(spark.range(copies).withColumnRenamed("id", "copy")))
+        assert "calm" not in lines.columns
+        classes = lines.groupBy("d1", "d2").agg(*(F.first(c).alias(c) for c in ("n", "sig", "single", "paired")))
+        keys = line_dedup._keys(classes)
+        assert keys.columns == ["k", "i", "c", "n", "sig"]  # a pair's order is read later
+        given = classes.selectExpr("coalesce(size(single), 0) + coalesce(size(paired), 0) AS n").where("n > 0").agg(F.sum("n")).first()[0]
+        assert keys.count() == given > 0
+    busy = line_dedup._busy(keys.crossJoin(spark.range(line_dedup.MOST + 1)))
+    assert busy.count() == keys.select("k").distinct().count()
+    assert line_dedup._busy(keys.dropDuplicates(["k"])) is None
+
+
 def test_op2_odd_tables(spark):
     empty = spark.createDataFrame([], SCHEMA)
     assert line_dedup.dedup_lines(empty).count() == 0
