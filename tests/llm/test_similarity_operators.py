@@ -98,6 +98,20 @@ def test_op2_counted_keys_grow_with_the_classes_only(spark):
     assert line_dedup._busy(keys.dropDuplicates(["k"])) is None
 
 
+def test_op2_texts_are_exchanged_alike_at_every_size(spark, monkeypatch):
+    """The lines that grow with the input are joined with the texts in one way, whether they are few or many."""
+    docs = frame(spark, [(i, f"a{i % 7} b c d e f g h i\nj k l m n o p q r s{i % 5}") for i in range(20)])
+    kind, hints = type(docs), []
+    hint = kind.hint
+    monkeypatch.setattr(kind, "hint", lambda self, name, *rest: (hints.append(name), hint(self, name, *rest))[1])
+    removed = {}
+    for few in (0, line_dedup.FEW):
+        monkeypatch.setattr(line_dedup, "FEW", few)
+        removed[few] = sorted((r.doc_id, r.text) for r in line_dedup.dedup_lines(docs).collect())
+    assert removed[0] == removed[few] and sum(len(t.split("\n")) for _, t in removed[0] if t) == 2
+    assert set(hints) == {"shuffle_hash"}
+
+
 def test_op2_odd_tables(spark):
     empty = spark.createDataFrame([], SCHEMA)
     assert line_dedup.dedup_lines(empty).count() == 0
