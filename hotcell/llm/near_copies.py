@@ -12,6 +12,7 @@ components of what was verified. So no candidate goes unjudged unless its ends a
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator
 
 import numpy as np
@@ -135,10 +136,11 @@ def nearest(found: Iterator[tuple[np.ndarray, ...]], left: np.ndarray, right: np
 def candidates(classes: DataFrame, radius: int, far: int, forest: bool, tile: int = TILE) -> DataFrame:
     """(v, m) candidates among the classes, all or a forest a tile pair; with ``g``, between different components only.
 
-    Classes are tiled by bands of population counts as wide as the radius, so that only neighbouring bands meet.
+    Classes are tiled by bands of their sets' sizes, each 1 / 0.8 times as wide as the one before, so that only neighbouring
+    bands hold sets of which one may be 0.8 of the other.
     """
-    counted = classes.withColumn("pc", F.floor(F.bit_count("fp") / radius).cast("int"))
-    sizes = counted.groupBy("pc").agg(F.ceil(F.count("*") / F.lit(tile)).cast("int").alias("k"))  # 65 rows at most
+    counted = classes.withColumn("pc", F.floor(F.log(F.greatest(F.col("n"), F.lit(1))) / math.log(DENOMINATOR / NUMERATOR)).cast("int"))
+    sizes = counted.groupBy("pc").agg(F.ceil(F.count("*") / F.lit(tile)).cast("int").alias("k"))  # 100 rows at most
     tiles = sizes.select("pc", F.explode(F.sequence(F.lit(0), F.col("k") - 1)).alias("t"))
     reach = tiles.select(F.col("pc").alias("p"), F.col("t").alias("i"), F.explode(F.sequence("pc", F.col("pc") + 1)).alias("q"))
     pairs = reach.join(tiles.select(F.col("pc").alias("q"), F.col("t").alias("j")), "q").where("p < q OR i <= j")

@@ -439,3 +439,17 @@ def test_registered_queries_give_their_columns(spark, sf, name):
         assert {r.law for r in rows} == {"rows"} and all(r.grown_shard is None for r in rows)
     if name == "op4_embedding_dedup":
         assert all(r.kept == (r.vec_id == r.component_id) for r in rows)
+
+
+def test_candidates_meet_only_sets_of_like_sizes(spark):
+    """Sets of unlike sizes share no tile pair, those at the border of 0.8 do, whatever their fingerprints."""
+    from pyspark.sql import functions as F
+
+    rows = [(k, n, 5, *([7] * len(near_copies.SKETCH))) for k, n in enumerate([0, 1, 2, 4, 5, 6, 8, 10, 64, 80, 81, 100, 125, 1000, 100_000])]
+    classes = spark.createDataFrame(rows, "c long, n int, fp long, " + ", ".join(f"{s} long" for s in near_copies.SKETCH))
+    found = near_copies.candidates(classes, near_copies.RADIUS, near_copies.FAR, False)
+    want = {frozenset((a[0], b[0])) for a in rows for b in rows if a[0] < b[0] and 5 * min(a[1], b[1]) >= 4 * max(a[1], b[1])}
+    got = [frozenset((r.v, r.m)) for r in found.collect()]
+    assert len(got) == len(set(got)) and set(got) == want
+    plan = near_copies.candidates(classes.where(F.col("n").isin(1, 100_000)), near_copies.RADIUS, near_copies.FAR, False)._jdf.queryExecution().optimizedPlan().toString()
+    assert "bit_count" not in plan
